@@ -7,12 +7,15 @@ and the master is local.
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 _LOCAL: dict[str, str] = {}
+_WRITTEN: list[DataFrame] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -36,6 +39,7 @@ def staged(df: DataFrame, name: str = "t") -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._staged_path = path
+    _WRITTEN.append(out)
     return out
 
 
@@ -47,3 +51,11 @@ def dispose(*frames: DataFrame) -> None:
             jvm = df.sparkSession._jvm
             target = jvm.org.apache.hadoop.fs.Path(path)
             target.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(target, True)
+
+
+@atexit.register
+def _at_end() -> None:
+    """What is left when the driver ends is deleted, if its session still runs."""
+    for df in _WRITTEN:
+        with contextlib.suppress(Exception):
+            dispose(df)
