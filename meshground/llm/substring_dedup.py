@@ -53,15 +53,23 @@ U = np.uint64
 
 
 def gram_hashes(raw: np.ndarray, k: int = ANCHOR) -> np.ndarray:
-    """Hash of every run of ``k`` bytes, by doubling."""
+    """Hash of every run of ``k`` bytes (a power of two), by doubling."""
     with np.errstate(over="ignore"):
-        h, width = bw.BYTE[raw], 1
+        h, width, by = bw.BYTE[raw], 1, U(0x9E3779B97F4A7C15)
         while width < k:
             if len(h) <= width:
                 return np.zeros(0, U)
-            h = bw.mix(h[:-width] * U(0x9E3779B97F4A7C15) + h[width:])
-            width *= 2
-    return h
+            h = h[:-width] * by + h[width:]
+            width, by = width * 2, by * by
+        return bw.mix(h)
+
+
+def _least(key: np.ndarray, width: int) -> np.ndarray:
+    """Least of every window, by doubling."""
+    m, w = key, 1
+    while 2 * w <= width:
+        m, w = np.minimum(m[:-w], m[w:]), 2 * w
+    return np.minimum(m[: len(key) - width + 1], m[width - w :]) if w < width else m
 
 
 def anchors_of(raw: np.ndarray, offs: np.ndarray) -> dict[str, np.ndarray]:
@@ -70,34 +78,34 @@ def anchors_of(raw: np.ndarray, offs: np.ndarray) -> dict[str, np.ndarray]:
     Offset o means the string that begins ``SIDE - o`` bytes before the anchor.
     """
     out = {k: [] for k in ("doc", "at", "g", "lo", "hi")}
-    step = 1 << 23
+    step, sizes = 1 << 23, np.diff(offs)
+    whole = np.zeros(len(raw), bool)  # where a string of full length begins
+    long = np.flatnonzero(sizes >= LENGTH)
+    mark = np.zeros(len(raw) + 1, np.int8)
+    mark[offs[long]] += 1
+    mark[offs[long + 1] - LENGTH + 1] -= 1
+    np.cumsum(mark[:-1], out=mark[:-1])
+    whole = mark[:-1] > 0
     for base in range(0, max(1, len(raw)), step):
         part = raw[base : base + step + LENGTH - 1]
         h = gram_hashes(part)
         n, width = len(h), SIDE + 1
         if n < width:
             continue
-        key = (h & ~U(0xFFFFFF)) | np.arange(n, dtype=U)
-        blocks = -(-n // width)
-        grid = np.full(blocks * width, np.iinfo(U).max, U)
-        grid[:n] = key
-        grid = grid.reshape(blocks, width)
-        ahead = np.minimum.accumulate(grid, axis=1).reshape(-1)
-        back = np.minimum.accumulate(grid[:, ::-1], axis=1)[:, ::-1].reshape(-1)
-        s = np.arange(n - width + 1)
-        least = (np.minimum(back[s], ahead[s + width - 1]) & U(0xFFFFFF)).astype(np.int64)
-        doc = np.searchsorted(offs, base + s, "right") - 1
-        good = np.flatnonzero(base + s + LENGTH <= offs[doc + 1])
+        least = _least((h & ~U(0xFFFFFF)) | np.arange(n, dtype=U), width)
+        good = np.flatnonzero(whole[base : base + len(least)])
         if not len(good):
             continue
-        at, doc = least[good], doc[good]
+        at = (least[good] & U(0xFFFFFF)).astype(np.int64)
         new = np.flatnonzero(np.append(True, at[1:] != at[:-1]))
         last = np.append(new[1:], len(good)) - 1
-        out["doc"].append(doc[new])
-        out["at"].append(base + at[new] - offs[doc[new]])
-        out["g"].append(h[at[new]].view(np.int64))
-        out["lo"].append(good[new] - at[new] + SIDE)
-        out["hi"].append(good[last] - at[new] + SIDE)
+        at = at[new]
+        doc = np.searchsorted(offs, base + good[new], "right") - 1
+        out["doc"].append(doc)
+        out["at"].append(base + at - offs[doc])
+        out["g"].append(h[at].view(np.int64))
+        out["lo"].append(good[new] - at + SIDE)
+        out["hi"].append(good[last] - at + SIDE)
     return {k: np.concatenate(v) if v else np.zeros(0, np.int64) for k, v in out.items()}
 
 
