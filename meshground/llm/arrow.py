@@ -38,7 +38,7 @@ def slices(batch: pa.RecordBatch, limit: int = CHUNK_BYTES) -> Iterator[pa.Recor
         yield batch.slice(a)
 
 
-def over_texts(docs: DataFrame, make: Callable[[], Callable], schema: str | StructType) -> DataFrame:
+def over_texts(docs: DataFrame, make: Callable[[], Callable], schema: str | StructType, limit: int = CHUNK_BYTES) -> DataFrame:
     """``make()`` once a task gives a function from a record batch to a dict of columns or None."""
     ship(docs.sparkSession)
     probe = docs.sparkSession.createDataFrame([], schema).schema if isinstance(schema, str) else schema
@@ -48,7 +48,7 @@ def over_texts(docs: DataFrame, make: Callable[[], Callable], schema: str | Stru
 
         shape, work = to_arrow_schema(probe), make()
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, limit):
                 made = work(part)
                 if made is None:
                     continue

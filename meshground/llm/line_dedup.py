@@ -33,6 +33,7 @@ from meshground.llm.arrow import over_texts
 from meshground.plans.staging import dispose, staged
 
 MIN_CHARS = 24
+SEND_ROWS = 500_000
 U = np.uint64
 
 
@@ -58,6 +59,11 @@ def half_keys(length: Column, line: Column) -> Column:
     return F.array(*keys)
 
 
+def _sized(df: DataFrame) -> DataFrame:
+    """A staged frame of fixed-width rows, sent whole only while it has few of them; else joined by shuffle."""
+    return F.broadcast(df) if df.count() <= SEND_ROWS else df
+
+
 def variants(lines: DataFrame) -> DataFrame:
     """(id, v, at): hashes of the line itself (at = -1) and of it without each code point."""
 
@@ -85,21 +91,20 @@ def variants(lines: DataFrame) -> DataFrame:
 
         return work
 
-    return over_texts(lines, make, "id long, v long, at int")
+    return over_texts(lines, make, "id long, v long, at int", 256 << 10)
 
 
 def removed_lines(docs: DataFrame, text: str = "text") -> DataFrame:
     """(doc_id, place, near): the lines to go; ``near`` is false where an equal one came earlier."""
     every = lines_of(docs, text).where("doc_id is not null")
-    marks = staged(every.select("doc_id", "place", *_digest(F.col("line"))), "line-marks")
+    halves = half_keys(F.length("line"), F.col("line")).alias("ks")
+    marks = staged(every.select("doc_id", "place", *_digest(F.col("line")), halves), "line-marks")
     firsts = staged(marks.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "place")).alias("f")).select("h1", "h2", "f.doc_id", "f.place"), "line-firsts")
-    # distinct lines, each at its first place; the text is read again and not shuffled
-    size = F.length("line")
-    keyed = every.select("doc_id", "place", half_keys(size, F.col("line")).alias("ks"), *_digest(F.col("line")))
-    keyed = staged(keyed.select("h1", "h2", F.explode("ks").alias("k")).dropDuplicates(["h1", "h2", "k"]), "line-halves")
+    keyed = marks.select("h1", "h2", F.explode("ks").alias("k"))
     shared = keyed.groupBy("k").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo < hi").select("k")
-    close = keyed.join(shared, "k").select("h1", "h2").distinct().join(firsts, ["h1", "h2"]).select(F.col("doc_id").alias("_d"), F.col("place").alias("_p"))
-    some = every.join(close, (F.col("doc_id") == F.col("_d")) & (F.col("place") == F.col("_p")), "left_semi")
+    close = keyed.join(_sized(staged(shared, "shared-halves")), "k").select("h1", "h2").distinct()
+    close = staged(close.join(firsts, ["h1", "h2"]).select(F.col("doc_id").alias("_d"), F.col("place").alias("_p")), "close")
+    some = every.join(_sized(close), (F.col("doc_id") == F.col("_d")) & (F.col("place") == F.col("_p")), "left_semi")
     lines = staged(some.dropDuplicates(["doc_id", "place"]).select("doc_id", "place", "line", F.xxhash64("doc_id", "place").alias("id")), "close-lines")
     order = lines.select("id", F.struct("doc_id", "place", "id").alias("o"))
     var = staged(variants(lines.select(F.col("id").alias("doc_id"), F.col("line").alias("text"))), "variants")
@@ -124,7 +129,7 @@ def removed_lines(docs: DataFrame, text: str = "text") -> DataFrame:
         .distinct()
     )
     near = staged(near, "near-lines")
-    dispose(var, keyed, cand)
+    dispose(var, cand)
     gone = near.join(firsts, ["doc_id", "place"]).select("h1", "h2", F.lit(True).alias("near"))
     judged = marks.join(firsts.select("h1", "h2", F.col("doc_id").alias("_d"), F.col("place").alias("_p")), ["h1", "h2"]).join(gone, ["h1", "h2"], "left")
     first = (F.col("doc_id") == F.col("_d")) & (F.col("place") == F.col("_p"))
