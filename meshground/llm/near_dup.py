@@ -12,11 +12,13 @@ counts when 100 * shared >= PERCENT * union on the full sets.  At the default 30
 at the threshold is overlooked with probability 3e-8.
 
 Skew and growth: equal sets are one class with one representative.  In each band bucket every
-member is compared with the bucket's smallest document, not with every other.  Buckets whose
-members are not all in one component by then are gone through again with more pivots (8, 64, ...),
-until each pair across components was compared or its sizes rule it out; buckets are only ever
-reduced by minima and joined.  So a group of m copies costs about m comparisons, and no link
-between components is lost.
+member is compared with one pivot, the document with the fewest shingles of its own (those that no
+other candidate has), not with every other.  Buckets whose members are not all in one component by
+then are gone through again with more pivots (8, 64, ...), until each pair across components was
+compared or is ruled out: two sets can share no more than the smaller of their common parts (size
+less own shingles), which must reach the overlap that their sizes ask for.  Buckets are only ever
+reduced by minima and joined, so a group of m variants of one text costs about m comparisons, and
+no link between components is lost.
 
 Cases: null and empty texts have no shingles and are linked with nothing; equal texts are linked;
 a repeated doc_id is one document per row with the same result; an empty table gives no rows;
@@ -32,6 +34,7 @@ from pyspark.sql import functions as F
 
 from meshground.llm import bytewords as bw
 from meshground.llm.arrow import over_texts, texts_of
+from meshground.llm.bitmaps import rows_of
 from meshground.operators.components import components
 from meshground.plans.staging import dispose, staged
 
@@ -131,21 +134,25 @@ def full_sets(docs: DataFrame, text: str = "text") -> DataFrame:
     return over_texts(texts_of(docs, text), make, "doc_id long, shingles array<long>")
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, percent: int, text: str) -> DataFrame:
-    """The pairs (a, b) whose full sets are similar enough; only their texts are read into sets."""
-    ids = pairs.select(F.col("a").alias("_i")).union(pairs.select("b")).distinct()
-    sets = staged(full_sets(docs.join(ids, F.col("doc_id") == F.col("_i"), "left_semi"), text).dropDuplicates(["doc_id"]), "sets")
+def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) whose full sets are similar enough."""
     one = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa"))
     two = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("sb"))
-    shared = F.size(F.array_intersect("sa", "sb"))
-    good = pairs.join(one, "a").join(two, "b").withColumn("n", shared)
-    out = staged(good.where(100 * F.col("n") >= percent * (F.size("sa") + F.size("sb") - F.col("n"))).select("a", "b"), "links")
-    dispose(sets)
-    return out
+    both = pairs.join(one, "a").join(two, "b").withColumn("n", F.size(F.array_intersect("sa", "sb")))
+    return staged(both.where(100 * F.col("n") >= percent * (F.size("sa") + F.size("sb") - F.col("n"))).select("a", "b"), "links")
+
+
+def _candidates(members: DataFrame, lead: DataFrame, percent: int) -> DataFrame:
+    """Members against the pivots of their bucket, where sizes and common parts leave a link possible."""
+    fits = F.expr(
+        f"100 * least(n_shingles, na) >= {percent} * greatest(n_shingles, na) and "
+        f"{100 + percent} * least(n_shingles - own, na - owna) >= {percent} * (n_shingles + na)"
+    )
+    return members.join(lead, "key").where("comp <> ca").where(fits).select(F.least("a", "doc_id").alias("a"), F.greatest("a", "doc_id").alias("b")).distinct()
 
 
 def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept, n_links) of every document."""
+    """(doc_id, n_shingles, component_id, kept, n_class_links) of every document."""
     plain = docs.select("doc_id", F.col(f"`{text}`").alias("text"))
     sk = staged(sketched(plain), "sketches")
     some = sk.where("n_shingles > 0 and doc_id is not null")
@@ -158,46 +165,47 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text")
         .select("doc_id", "n_shingles", F.xxhash64("band", "key").alias("key")),
         "cells",
     )
-    full = cells.groupBy("key").agg(F.min("doc_id").alias("pivot"), F.max("doc_id").alias("_m")).where("pivot < _m").select("key", "pivot")
-    members = staged(cells.join(full, "key"), "members")
+    full = cells.groupBy("key").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("key")
+    held = staged(cells.join(full, "key"), "members")
     dispose(cells)
-    size_of = members.select(F.col("doc_id").alias("a"), F.col("n_shingles").alias("na")).distinct()
-    near = F.expr(f"100 * least(na, nb) >= {percent} * greatest(na, nb)")
-    first = members.where("doc_id <> pivot").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b"), F.col("n_shingles").alias("nb")).distinct()
-    pairs = staged(first.join(size_of, "a").where(near).select("a", "b"), "pairs")
-    links, tried = _verified(pairs, plain, percent, "text"), pairs
-    done = members.select("key", F.col("pivot").alias("doc_id")).distinct()
-    pivots = 8
-    comp = staged(components(links.select(F.col("a").alias("u"), F.col("b").alias("v"))), "comp")
+    ids = held.select(F.col("doc_id").alias("_m")).distinct()
+    sets = staged(full_sets(rows_of(plain, ids)).dropDuplicates(["doc_id"]), "sets")
+    alone = sets.select("doc_id", F.explode("shingles").alias("s")).groupBy("s").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("n")).where("n = 1")
+    own = alone.groupBy("doc_id").agg(F.count(F.lit(1)).alias("own"))
+    members = staged(held.join(own, "doc_id", "left").withColumn("own", F.coalesce("own", F.lit(0))), "members")
+    dispose(held)
+    links = tried = comp = done = None
+    pivots = 1
     while True:
-        placed = members.join(comp, F.col("doc_id") == F.col("vid"), "left").select("key", "doc_id", "n_shingles", F.coalesce("comp", "doc_id").alias("comp"))
-        mixed = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-        open_ = staged(placed.join(mixed, "key"), "open")
-        fresh = open_.join(done, ["key", "doc_id"], "left_anti")
+        if comp is None:
+            placed = members.withColumn("comp", F.col("doc_id"))
+        else:
+            placed = members.join(comp.withColumnRenamed("vid", "doc_id"), "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
+        # a member whose common part can't make a link with the smallest of the bucket is through with it
+        least = members.groupBy("key").agg(F.min("n_shingles").alias("least"))
+        if comp is not None:
+            placed = placed.join(least, "key").where(f"{100 + percent} * (n_shingles - own) >= {percent} * (n_shingles + least)").drop("least")
+            mixed = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
+            placed = staged(placed.join(mixed, "key"), "open")
+        fresh = placed if done is None else placed.join(done, ["key", "doc_id"], "left_anti")
         lead = staged(
             fresh.groupBy("key", F.pmod(F.xxhash64("doc_id", F.lit(pivots)), F.lit(pivots)).alias("_s"))
-            .agg(F.min(F.struct("doc_id", "n_shingles", "comp")).alias("p"))
-            .select("key", F.col("p.doc_id").alias("a"), F.col("p.n_shingles").alias("na"), F.col("p.comp").alias("ca")),
+            .agg(F.min(F.struct("own", "doc_id", "n_shingles", "comp")).alias("p"))
+            .select("key", F.col("p.doc_id").alias("a"), F.col("p.n_shingles").alias("na"), F.col("p.comp").alias("ca"), F.col("p.own").alias("owna")),
             "pivots",
         )
-        if lead.isEmpty():
+        if comp is not None and lead.isEmpty():
             break
-        new = (
-            open_.join(lead, "key")
-            .where(F.col("comp") != F.col("ca"))
-            .withColumnRenamed("n_shingles", "nb")
-            .where(near)
-            .select(F.least("a", "doc_id").alias("a"), F.greatest("a", "doc_id").alias("b"))
-            .distinct()
-        )
-        pairs = staged(new.join(tried, ["a", "b"], "left_anti"), "pairs")
-        if not pairs.isEmpty():
-            found = _verified(pairs, plain, percent, "text")
-            tried = tried.unionByName(pairs)
-            if not found.isEmpty():
-                links = links.unionByName(found)
+        new = _candidates(placed, lead, percent)
+        pairs = staged(new if tried is None else new.join(tried, ["a", "b"], "left_anti"), "pairs")
+        tried = pairs if tried is None else tried.unionByName(pairs)
+        if comp is None or not pairs.isEmpty():
+            found = _verified(pairs, sets, percent)
+            links = found if links is None else links.unionByName(found)
+            if comp is None or not found.isEmpty():
                 comp = staged(components(links.select(F.col("a").alias("u"), F.col("b").alias("v"))), "comp")
-        done = done.unionByName(lead.select("key", F.col("a").alias("doc_id")))
+        step = lead.select("key", F.col("a").alias("doc_id"))
+        done = step if done is None else done.unionByName(step)
         pivots *= 8
     degree = links.select(F.col("a").alias("rep")).union(links.select("b")).groupBy("rep").agg(F.count(F.lit(1)).alias("n_links"))
     table = (

@@ -41,6 +41,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 
 from meshground.llm import bytewords as bw
 from meshground.llm.arrow import over_texts, texts_of
+from meshground.llm.bitmaps import bitmap, may_hold
 from meshground.plans.shipping import ship
 from meshground.plans.staging import dispose, staged
 
@@ -238,24 +239,6 @@ def sorted_columns(contexts: DataFrame) -> DataFrame:
     return contexts.repartition("g", "salt").mapInArrow(run, shape)
 
 
-def bitmap(keys: DataFrame, bits: int) -> np.ndarray:
-    """A two-probe bitmap of column ``k`` (hashes): 2**bits bits, whatever the number of keys."""
-    low = F.lit((1 << bits) - 1)
-    probe = F.explode(F.array(F.col("k").bitwiseAND(low), F.shiftrightunsigned("k", 64 - bits))).alias("p")
-    words = keys.select(probe).groupBy(F.shiftright("p", 6).alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(p & 63 as int))")).alias("x")).toArrow()
-    out = np.zeros(1 << (bits - 6), U)
-    out[words["w"].to_numpy()] = words["x"].to_numpy().view(U)
-    return out
-
-
-def may_hold(table: np.ndarray, k: np.ndarray, bits: int) -> np.ndarray:
-    k = k.view(U)
-    hit = np.ones(len(k), bool)
-    for p in (k & U((1 << bits) - 1), k >> U(64 - bits)):
-        hit &= (table[p >> U(6)] >> (p & U(63))) & U(1) == 1
-    return hit
-
-
 def _place_key(doc: np.ndarray, at: np.ndarray) -> np.ndarray:
     with np.errstate(over="ignore"):
         return bw.mix(bw.mix(doc.astype(np.int64).view(U)) + at.astype(U)).view(np.int64)
