@@ -14,9 +14,10 @@ at the threshold is overlooked with probability 3e-8.
 Skew and growth: equal sets are one class with one representative.  In each band bucket every
 member is compared with one pivot, the document with the fewest shingles of its own (those that no
 other candidate has), not with every other.  Buckets whose members are not all in one component by
-then are gone through again with more pivots (8, 64, ...), until each pair across components was
+then are gone through again with more pivots (32, 1024, ...), until each pair across components was
 compared or is ruled out: two sets can share no more than the smaller of their common parts (size
-less own shingles), which must reach the overlap that their sizes ask for.  Buckets are only ever
+less own shingles), which must reach the overlap that their sizes ask for, and they
+differ in at least as many elements as their parity cells do.  Buckets are only ever
 reduced by minima and joined, so a group of m variants of one text costs about m comparisons, and
 no link between components is lost.
 
@@ -41,6 +42,7 @@ from meshground.plans.staging import dispose, staged
 WORDS, PERCENT = 5, 85
 BANDS, ROWS = 30, 5
 BINS = BANDS * ROWS
+PARITY = 1024
 U = np.uint64
 
 
@@ -102,8 +104,26 @@ def band_keys(sk: np.ndarray) -> np.ndarray:
         return bw.mix(parts + np.arange(BANDS, dtype=U) * U(0x9E3779B97F4A7C15))
 
 
+def parities(sets: np.ndarray, offsets: np.ndarray, block: int = 2000) -> np.ndarray:
+    """For each set, whether each of PARITY hash cells holds an odd number of elements, as machine words.
+
+    An element that only one of two sets has flips one cell, so sets differ in at least as many
+    elements as their cells do.
+    """
+    docs = len(offsets) - 1
+    out = np.zeros((docs, PARITY // 64), np.int64)
+    for a in range(0, docs, block):
+        b = min(docs, a + block)
+        part = sets[offsets[a] : offsets[b]]
+        owner = np.repeat(np.arange(b - a), np.diff(offsets[a : b + 1]))
+        cell = owner * PARITY + (part >> U(64 - PARITY.bit_length() + 1)).astype(np.int64)
+        odd = (np.bincount(cell, minlength=(b - a) * PARITY) & 1).astype(np.uint8)
+        out[a:b] = np.packbits(odd.reshape(b - a, PARITY), axis=1, bitorder="little").view(np.int64)
+    return out
+
+
 def sketched(docs: DataFrame, text: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, d1, d2, bands): set size, 128-bit digest of the set, band keys."""
+    """(doc_id, n_shingles, d1, d2, bands, parity): set size, 128-bit digest of the set, band keys, cells."""
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
@@ -114,11 +134,12 @@ def sketched(docs: DataFrame, text: str = "text") -> DataFrame:
             with np.errstate(over="ignore"):
                 d1, d2 = a[offs[1:]] - a[offs[:-1]], b[offs[1:]] - b[offs[:-1]]
             flat = pa.ListArray.from_arrays(pa.array(np.arange(0, (len(keys) + 1) * BANDS, BANDS), pa.int32()), pa.array(keys.reshape(-1)))
-            return {"doc_id": batch.column("doc_id"), "n_shingles": np.diff(offs), "d1": d1.view(np.int64), "d2": d2.view(np.int64), "bands": flat}
+            cells = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1) * (PARITY // 64), pa.int32()), pa.array(parities(sets, offs).reshape(-1)))
+            return {"doc_id": batch.column("doc_id"), "n_shingles": np.diff(offs), "d1": d1.view(np.int64), "d2": d2.view(np.int64), "bands": flat, "parity": cells}
 
         return work
 
-    return over_texts(texts_of(docs, text), make, "doc_id long, n_shingles long, d1 long, d2 long, bands array<long>")
+    return over_texts(texts_of(docs, text), make, "doc_id long, n_shingles long, d1 long, d2 long, bands array<long>, parity array<long>")
 
 
 def full_sets(docs: DataFrame, text: str = "text") -> DataFrame:
@@ -144,7 +165,9 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 def _candidates(members: DataFrame, lead: DataFrame, percent: int) -> DataFrame:
     """Members against the pivots of their bucket, where sizes and common parts leave a link possible."""
+    apart = " + ".join(f"bit_count(parity[{i}] ^ paritya[{i}])" for i in range(PARITY // 64))
     fits = F.expr(
+        f"{100 + percent} * ({apart}) <= {100 - percent} * (n_shingles + na) and "
         f"100 * least(n_shingles, na) >= {percent} * greatest(n_shingles, na) and "
         f"{100 + percent} * least(n_shingles - own, na - owna) >= {percent} * (n_shingles + na)"
     )
@@ -172,7 +195,8 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text")
     sets = staged(full_sets(rows_of(plain, ids)).dropDuplicates(["doc_id"]), "sets")
     alone = sets.select("doc_id", F.explode("shingles").alias("s")).groupBy("s").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("n")).where("n = 1")
     own = alone.groupBy("doc_id").agg(F.count(F.lit(1)).alias("own"))
-    members = staged(held.join(own, "doc_id", "left").withColumn("own", F.coalesce("own", F.lit(0))), "members")
+    cells_of = sk.join(ids, F.col("doc_id") == F.col("_m"), "left_semi").select("doc_id", "parity").dropDuplicates(["doc_id"])
+    members = staged(held.join(own, "doc_id", "left").join(cells_of, "doc_id").withColumn("own", F.coalesce("own", F.lit(0))), "members")
     dispose(held)
     links = tried = comp = done = None
     pivots = 1
@@ -190,8 +214,8 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text")
         fresh = placed if done is None else placed.join(done, ["key", "doc_id"], "left_anti")
         lead = staged(
             fresh.groupBy("key", F.pmod(F.xxhash64("doc_id", F.lit(pivots)), F.lit(pivots)).alias("_s"))
-            .agg(F.min(F.struct("own", "doc_id", "n_shingles", "comp")).alias("p"))
-            .select("key", F.col("p.doc_id").alias("a"), F.col("p.n_shingles").alias("na"), F.col("p.comp").alias("ca"), F.col("p.own").alias("owna")),
+            .agg(F.min(F.struct("own", "doc_id", "n_shingles", "comp", "parity")).alias("p"))
+            .select("key", F.col("p.doc_id").alias("a"), F.col("p.n_shingles").alias("na"), F.col("p.comp").alias("ca"), F.col("p.own").alias("owna"), F.col("p.parity").alias("paritya")),
             "pivots",
         )
         if comp is not None and lead.isEmpty():
@@ -206,14 +230,14 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text")
                 comp = staged(components(links.select(F.col("a").alias("u"), F.col("b").alias("v"))), "comp")
         step = lead.select("key", F.col("a").alias("doc_id"))
         done = step if done is None else done.unionByName(step)
-        pivots *= 8
+        pivots *= 32
     degree = links.select(F.col("a").alias("rep")).union(links.select("b")).groupBy("rep").agg(F.count(F.lit(1)).alias("n_links"))
     table = (
         reps.join(comp.withColumnRenamed("vid", "rep"), "rep", "left")
         .join(degree, "rep", "left")
         .select("n_shingles", "d1", "d2", F.coalesce("comp", "rep").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
     )
-    out = sk.drop("bands").join(table, ["n_shingles", "d1", "d2"], "left")
+    out = sk.drop("bands", "parity").join(table, ["n_shingles", "d1", "d2"], "left")
     cid = F.when(F.col("n_shingles") > 0, F.coalesce("component_id", "doc_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", "n_shingles", cid.alias("component_id"), (F.col("doc_id") == cid).alias("kept"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_class_links"))
 
