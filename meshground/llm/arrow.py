@@ -6,13 +6,22 @@ from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 from meshground.plans.shipping import ship
 
 CHUNK_BYTES = 4 << 20
+BATCH_ROWS = 2000
+
+
+def free_name(df: DataFrame, base: str) -> str:
+    """A column name that ``df`` does not have, whatever the case."""
+    taken = {c.lower() for c in df.columns}
+    while base in taken:
+        base += "_"
+    return base
 
 
 def texts_of(docs: DataFrame, text: str = "text", extra: dict[str, Column] | None = None) -> DataFrame:
@@ -38,9 +47,17 @@ def slices(batch: pa.RecordBatch, limit: int = CHUNK_BYTES) -> Iterator[pa.Recor
         yield batch.slice(a)
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Texts are long, so batches to and from Python hold fewer rows than by default (a runtime setting)."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(name)) > BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
 def over_texts(docs: DataFrame, make: Callable[[], Callable], schema: str | StructType, limit: int = CHUNK_BYTES) -> DataFrame:
     """``make()`` once a task gives a function from a record batch to a dict of columns or None."""
     ship(docs.sparkSession)
+    small_batches(docs.sparkSession)
     probe = docs.sparkSession.createDataFrame([], schema).schema if isinstance(schema, str) else schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -23,7 +23,8 @@ from pyspark.sql import DataFrame
 
 from meshground.llm.arrow import over_texts, texts_of
 
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 250_000
+CHUNK = 2 << 20
 LONG = 48
 _NONE = np.int64(-1)
 
@@ -263,9 +264,11 @@ def encoded(docs: DataFrame, path: str, pattern: str, with_ids: bool = True, tex
                 "decoded_sha256": [sha(b"".join([x[2] for x in r])) for r in rows],
             }
             if with_ids:
-                out["ids"] = [np.array(j.split(), np.int32) if j else np.zeros(0, np.int32) for j in joined]
+                flat = np.array(" ".join(j for j in joined if j).split(), np.int32)
+                ends = np.concatenate([[0], np.cumsum(out["n_tokens"])]).astype(np.int32)
+                out["ids"] = pa.ListArray.from_arrays(pa.array(ends), pa.array(flat, pa.int32()))
             return out
 
         return work
 
-    return over_texts(texts_of(docs, text), make, schema)
+    return over_texts(texts_of(docs, text), make, schema, CHUNK)

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from meshground.llm import bytewords as bw
-from meshground.llm.arrow import over_texts, texts_of
+from meshground.llm.arrow import free_name, over_texts, texts_of
 from meshground.plans.staging import staged
 
 WINDOW, COVER, RUN, FIXED = 8, 0.6, 13, 4
@@ -316,5 +316,6 @@ def judged(docs: DataFrame, bench: DataFrame, text: str = "text") -> DataFrame:
 
 def clean_documents(docs: DataFrame, bench: DataFrame) -> DataFrame:
     """The rows whose document is not contaminated, with the columns they came with."""
-    bad = judged(docs, bench).where("contaminated").select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(bad, F.col("doc_id") == F.col("_bad"), "left_anti")
+    name = free_name(docs, "_bad")
+    bad = judged(docs, bench).where("contaminated").select(F.col("doc_id").alias(name)).distinct()
+    return docs.join(bad, docs["doc_id"] == bad[name], "left_anti")

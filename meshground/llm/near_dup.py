@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from meshground.llm import bytewords as bw
-from meshground.llm.arrow import over_texts, texts_of
+from meshground.llm.arrow import free_name, over_texts, texts_of
 from meshground.llm.bitmaps import rows_of
 from meshground.operators.components import components
 from meshground.plans.staging import dispose, staged
@@ -205,12 +205,12 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text")
             placed = members.withColumn("comp", F.col("doc_id"))
         else:
             placed = members.join(comp.withColumnRenamed("vid", "doc_id"), "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
-        # a member whose common part can't make a link with the smallest of the bucket is through with it
-        least = members.groupBy("key").agg(F.min("n_shingles").alias("least"))
+        # in buckets of several components, a member whose common part can't make a link with the
+        # smallest set of the bucket is through with it
         if comp is not None:
-            placed = placed.join(least, "key").where(f"{100 + percent} * (n_shingles - own) >= {percent} * (n_shingles + least)").drop("least")
-            mixed = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-            placed = staged(placed.join(mixed, "key"), "open")
+            mixed = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("n_shingles").alias("least")).where("lo < hi").select("key", "least")
+            open_ = placed.join(mixed, "key").where(f"{100 + percent} * (n_shingles - own) >= {percent} * (n_shingles + least)")
+            placed = staged(open_.drop("least"), "open")
         fresh = placed if done is None else placed.join(done, ["key", "doc_id"], "left_anti")
         lead = staged(
             fresh.groupBy("key", F.pmod(F.xxhash64("doc_id", F.lit(pivots)), F.lit(pivots)).alias("_s"))
@@ -244,5 +244,6 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text")
 
 def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of one document from each group, with the columns they came with."""
-    gone = near_duplicates(docs).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti")
+    name = free_name(docs, "_gone")
+    gone = near_duplicates(docs).where("not kept").select(F.col("doc_id").alias(name)).distinct()
+    return docs.join(gone, docs["doc_id"] == gone[name], "left_anti")
