@@ -13,6 +13,8 @@ from meshground.plans.shipping import ship
 
 U = np.uint64
 BITS = 26
+#: So many ids of 8 bytes at most are sent to all executors instead.
+FEW_IDS = 2_000_000
 
 
 def bitmap(keys: DataFrame, bits: int) -> np.ndarray:
@@ -59,3 +61,12 @@ def rows_of(df: DataFrame, ids: DataFrame, bits: int = BITS) -> DataFrame:
 
     some = df.mapInArrow(sift, df.schema)
     return some.join(ids.select(F.col(name).alias("_i")), F.col("doc_id") == F.col("_i"), "left_semi")
+
+
+def rows_of_few(df: DataFrame, ids: DataFrame, few: int = FEW_IDS) -> DataFrame:
+    """As ``rows_of``; at most ``few`` ids are counted first and then broadcast, so that no text is shuffled."""
+    name = ids.columns[0]
+    own = ids.where(f"`{name}` is not null").select(F.col(name).alias("_i"))
+    if own.limit(few + 1).count() > few:
+        return rows_of(df, ids)
+    return df.join(F.broadcast(own), F.col("doc_id") == F.col("_i"), "left_semi")

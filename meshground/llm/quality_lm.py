@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from meshground.llm import bytewords as bw
 from meshground.llm.arrow import over_texts, slices, texts_of
-from meshground.llm.bitmaps import rows_of
+from meshground.llm.bitmaps import rows_of_few
 from meshground.plans.shipping import ship
 from meshground.plans.staging import staged
 
@@ -178,7 +178,7 @@ def judged(docs: DataFrame, trusted_ids: DataFrame, quantile: float = QUANTILE,
     """(doc_id, lang, trusted, n_symbols, perplexity, threshold, kept) of every document."""
     ids = trusted_ids.select(F.col("doc_id").alias("_t")).where("_t is not null").distinct()
     plain = docs.select("doc_id", F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("text"), F.coalesce(F.col("lang"), F.lit("")).alias("lang"))
-    tables = trained(rows_of(plain.select("doc_id", "text"), ids))
+    tables = trained(rows_of_few(plain.select("doc_id", "text"), ids))
     scores = staged(perplexities(plain, tables, "text", {"lang": F.col("lang")}), "perplexities")
     marked = staged(
         scores.join(ids, F.col("doc_id") == F.col("_t"), "left").withColumn("trusted", F.col("_t").isNotNull()).drop("_t"), "marked"
