@@ -29,6 +29,8 @@ from meshground.llm.arrow import over_texts, texts_of
 WINDOW, STRIDE, HIDDEN = 48, 36, 8
 WORD_BITS, CHAR_BITS, WORD_DIM, CHAR_DIM = 15, 12, 6, 4
 TRAIN_DOCS, TRAIN_CHARS, EPOCHS, BATCH, RATE, SEED = 2500, 20_000, 8, 128, 0.02, 7
+#: Bytes whose trigrams are worked out at once, and windows scored at once.
+CHUNK, WINDOWS = 1 << 21, 2048
 U = np.uint64
 _LETTER = np.zeros(256, bool)
 _LETTER[48:58] = _LETTER[65:91] = _LETTER[97:123] = _LETTER[128:] = True
@@ -41,23 +43,32 @@ class Words:
         low = bw.LOWER[raw]
         self.starts, self.ends, self.first = bw.spans(_LETTER[low], offs)
         self.hash = bw.word_hash(low, self.starts, self.ends)
-        inside = np.where(_LETTER[low], low, 0).astype(np.uint32)
-        code = inside * np.uint32(961)
-        code[1:] += inside[:-1] * np.uint32(31)
-        code[:-1] += inside[1:] * np.uint32(7919)
-        self.tri = ((code * np.uint32(2654435761)) >> np.uint32(32 - CHAR_BITS)).astype(np.int32)
-
-    def inputs(self, p: dict) -> np.ndarray:
-        """A row of inputs for each word."""
-        n = len(self.hash)
-        out = np.empty((n, WORD_DIM + CHAR_DIM + 1), np.float32)
-        bucket = (self.hash >> U(64 - WORD_BITS)).astype(np.int64)
-        out[:, :WORD_DIM] = p["E"][bucket]
-        run = np.zeros((len(self.tri) + 1, CHAR_DIM), np.float64)
-        np.cumsum(p["C"][self.tri], axis=0, dtype=np.float64, out=run[1:])
-        out[:, WORD_DIM:-1] = (run[self.ends] - run[self.starts]) / (self.ends - self.starts)[:, None]
-        at = np.minimum(np.searchsorted(p["keys"], self.hash), len(p["keys"]) - 1)
-        out[:, -1] = np.where(p["keys"][at] == self.hash, p["assoc"][at], 0)
+        self.tri = np.empty(len(low), np.uint16)
+        for i in range(0, len(low), CHUNK):
+            a, b = max(0, i - 1), min(len(low), i + CHUNK + 1)
+            inside = np.where(_LETTER[low[a:b]], low[a:b], 0).astype(np.uint32)
+            code = inside * np.uint32(961)
+            code[1:] += inside[:-1] * np.uint32(31)
+            code[:-1] += inside[1:] * np.uint32(7919)
+            self.tri[i : i + CHUNK] = ((code * np.uint32(2654435761)) >> np.uint32(32 - CHAR_BITS))[i - a : i - a + CHUNK]
+
+    def association(self, p: dict, a: int = 0, b: int | None = None) -> np.ndarray:
+        """The smoothed log-odds of words a to b; 0 for words that training met too seldom."""
+        h = self.hash[a:b]
+        at = np.minimum(np.searchsorted(p["keys"], h), len(p["keys"]) - 1)
+        return np.where(p["keys"][at] == h, p["assoc"][at], np.float32(0))
+
+    def inputs(self, p: dict, a: int, b: int) -> np.ndarray:
+        """A row of inputs for each word from a to b."""
+        out = np.empty((b - a, WORD_DIM + CHAR_DIM + 1), np.float32)
+        if b == a:
+            return out
+        out[:, :WORD_DIM] = p["E"][(self.hash[a:b] >> U(64 - WORD_BITS)).astype(np.int64)]
+        at, to = self.starts[a:b], self.ends[a:b]
+        run = np.zeros((int(to[-1] - at[0]) + 1, CHAR_DIM), np.float64)
+        np.cumsum(p["C"][self.tri[at[0] : to[-1]]], axis=0, dtype=np.float64, out=run[1:])
+        out[:, WORD_DIM:-1] = (run[to - at[0]] - run[at - at[0]]) / (to - at)[:, None]
+        out[:, -1] = self.association(p, a, b)
         return out
 
 
@@ -156,15 +167,19 @@ def _tiles(rows: np.ndarray, start: np.ndarray, length: np.ndarray) -> tuple[np.
     return rows[at], mask, at
 
 
-def window_logits(words: Words, p: dict, block: int = 4096) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def window_logits(words: Words, p: dict, block: int = WINDOWS) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, first word, length, logit) of all windows; memory holds the inputs of ``4 * block`` windows."""
     doc, start, length = window_starts(words.first)
     out = np.empty(len(doc), np.float32)
-    rows = words.inputs(p)
-    order = np.argsort(length, kind="stable")
-    for i in range(0, len(order), block):
-        w = order[i : i + block]
-        x, m, _ = _tiles(rows, start[w], length[w])
-        out[w] = forward(x, m, p)[0]
+    for i in range(0, len(doc), 4 * block):
+        part = slice(i, i + 4 * block)
+        base = int(start[i])
+        rows = words.inputs(p, base, int((start[part] + length[part]).max()))
+        order = i + np.argsort(length[part], kind="stable")
+        for j in range(0, len(order), block):
+            w = order[j : j + block]
+            x, m, _ = _tiles(rows, start[w] - base, length[w])
+            out[w] = forward(x, m, p)[0]
     return doc, start, length, out
 
 
@@ -181,20 +196,21 @@ def document_scores(raw: np.ndarray, offs: np.ndarray, p: dict) -> np.ndarray:
     return out
 
 
-def trained(texts: list[str], labels: np.ndarray, prior: float, epochs: int = EPOCHS) -> dict:
+def trained(texts: list[str] | pa.Array, labels: np.ndarray, prior: float, epochs: int = EPOCHS) -> dict:
     """Fit on labelled texts; ``prior`` is the rate of label 1 among all training rows."""
     p0 = {"prior": np.array([np.log(max(prior, 1e-6) / max(1 - prior, 1e-6))])}
     if len(set(labels.tolist())) < 2:
         return p0
     rng = np.random.default_rng(SEED)
-    raw, offs = bw.buffers(pa.array(texts, pa.string()))
+    raw, offs = bw.buffers(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string()))
     words = Words(raw, offs)
     owner = np.repeat(np.arange(len(texts)), np.diff(words.first))
     # association, by presence in documents, left out of the document's own training by halves
-    pairs = np.unique(np.stack([words.hash, owner.astype(U)], axis=1), axis=0)
-    keys, inv = np.unique(pairs[:, 0], return_inverse=True)
-    y = labels[pairs[:, 1].astype(np.int64)]
-    ones, zeros = np.bincount(inv, y, len(keys)), np.bincount(inv, 1 - y, len(keys))
+    keys, inv = np.unique(words.hash, return_inverse=True)
+    pairs = np.unique(inv * len(texts) + owner)
+    y = labels[pairs % len(texts)]
+    ones, zeros = (np.bincount(pairs // len(texts), z, len(keys)) for z in (y, 1 - y))
+    del pairs, inv, owner
     n1, n0 = labels.sum(), (1 - labels).sum()
     odds = np.log((ones + 5 * n1 / (n1 + n0)) / (n1 + 5)) - np.log((zeros + 5 * n0 / (n1 + n0)) / (n0 + 5))
     often = (ones + zeros) >= 8
@@ -207,7 +223,7 @@ def trained(texts: list[str], labels: np.ndarray, prior: float, epochs: int = EP
     stops = np.append(heads[1:], len(doc))
     moments = {k: [np.zeros_like(v), np.zeros_like(v)] for k, v in p.items() if k not in ("keys", "assoc", "prior")}
     tick = 0
-    best_assoc = np.maximum.reduceat(np.append(words.inputs(p)[:, -1], 0), np.stack([start, start + length], 1).reshape(-1))[::2] if len(doc) else np.zeros(0)
+    best_assoc = np.maximum.reduceat(np.append(words.association(p), np.float32(0)), np.stack([start, start + length], 1).reshape(-1))[::2] if len(doc) else np.zeros(0)
     rank = best_assoc.astype(np.float64)
     for epoch in range(epochs):
         if epoch:
@@ -286,7 +302,7 @@ def _scatter_chars(like: np.ndarray, words: Words, at: np.ndarray, m: np.ndarray
     return _scatter(like, words.tri[flat], np.repeat(d / sizes[:, None], sizes, axis=0))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, per_label: int = TRAIN_DOCS) -> tuple[list[str], np.ndarray, float]:
+def training_rows(docs: DataFrame, labels: DataFrame, per_label: int = TRAIN_DOCS) -> tuple[pa.Array, np.ndarray, float]:
     """At most ``per_label`` texts of each label, and the rate of label 1 among all training rows."""
     marks = labels.where("doc_id is not null and toxic in (0, 1)").where("crc32(cast(doc_id as string)) % 5 <> 0").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     rate = marks.agg(F.avg("toxic").alias("r")).first()["r"]
@@ -296,7 +312,8 @@ def training_rows(docs: DataFrame, labels: DataFrame, per_label: int = TRAIN_DOC
         some = part if some is None else some.unionByName(part)
     ids = some.select(F.col("doc_id").alias("_i"), F.col("toxic").alias("_y"))
     rows = docs.where(F.length("text") <= TRAIN_CHARS).join(F.broadcast(ids), F.col("doc_id") == F.col("_i")).select("doc_id", "text", "_y").dropDuplicates(["doc_id"]).orderBy("doc_id").toArrow()
-    return rows["text"].to_pylist(), rows["_y"].to_numpy().astype(np.int64), float(rate or 0.0)
+    texts = rows["text"].combine_chunks()
+    return texts if isinstance(texts, pa.Array) else pa.concat_arrays(texts.chunks), rows["_y"].to_numpy().astype(np.int64), float(rate or 0.0)
 
 
 def scored(docs: DataFrame, labels: DataFrame, text: str = "text") -> DataFrame:
