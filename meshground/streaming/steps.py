@@ -20,7 +20,7 @@ def detect_steps(cells: DataFrame) -> DataFrame:
     Steps are components of one graph: the step is prefixed to the ids (lattices below 2**20 wide).
     """
     rows = STEP // STRIDE
-    moved = cells.select("x", (F.col("y") + F.col("step") * rows).alias("y"), "g")
+    moved = cells.select("x", (F.col("y") + F.col("step").cast("long") * rows).alias("y"), "g")
     base = lambda c: F.col(c) % (rows * STRIDE)
     v = detect(mesh_of(moved))
     return v.select(F.floor(F.col("vid") / (rows * STRIDE)).cast("int").alias("step"), base("vid").alias("vid"), "status", "keep", base("gateway").alias("gateway"))
