@@ -12,6 +12,7 @@ from meshground.operators import blocks as K
 from meshground.operators import mesh as M
 from meshground.operators import partition as P
 from meshground.operators.detect import RunStats, detect
+from meshground.plans import scaling as S
 from meshground.sources import tables as T
 from meshground.streaming.steps import detect_steps, detect_stream, weekly
 
@@ -127,6 +128,14 @@ def propagation_stats(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "method string, phases int, rounds int, switches int, converged boolean, kept long")
 
 
+def _rung(s: SparkSession, d: str, k: int) -> T.Mesh:
+    return T.mesh_of(T.ladder(s, d, k, T.load(s, d, "orders").count()), T.WIDE)
+
+
+def _block(s: SparkSession, side: int) -> T.Mesh:
+    return T.mesh_of(T.synth(s, side=side)[0], T.WIDE)
+
+
 def jacobi_step(s: SparkSession, d: str) -> DataFrame:
     """One relaxation step of the mesh Laplacian with grounded vertices fixed: the stand-in solver step."""
     m = _pulse(s, d)
@@ -217,6 +226,13 @@ def queries() -> dict[str, Query]:
         "jacobi_step_pulse": jacobi_step,
         "steps_pulse": lambda s, d: detect_steps(weekly(T.pulse_weeks(s, d))),
         "static_once_pulse": lambda s, d: (lambda v: B.static_once(v.select("step"), v))(detect_steps(weekly(T.pulse_weeks(s, d)))),
+        "strong_scaling_ladder": lambda s, d: S.strong_scaling(s, _rung(s, d, 1), [1, 2, 4, 8]),
+        "strong_scaling_synth": lambda s, d: S.strong_scaling(s, _block(s, 200), [1, 2, 4, 8]),
+        "weak_scaling_ladder": lambda s, d: S.weak_scaling(s, {p: _rung(s, d, k) for p, k in ((1, 3), (4, 2), (16, 1))}),
+        "weak_scaling_synth": lambda s, d: S.weak_scaling(s, {p: _block(s, side) for p, side in ((1, 62), (4, 124), (16, 248))}),
+        "speedup_ladder": lambda s, d: S.speedup(s, {k: _rung(s, d, k) for k in (3, 2, 1)}),
+        "step_share_pulse": lambda s, d: S.step_share(s, _pulse(s, d)),
+        "send_counts_small": lambda s, d: S.send_counts(_small(s, d)),
         "stream_pulse": lambda s, d: detect_stream(s, f"{d}/events.parquet"),
     }
     return q | {k: portable(v[0], *v[1]) for k, v in OPS.items()}

@@ -47,10 +47,11 @@ class RunStats:
     phases: int = 0
     rounds: int = 0
     switches: int = 0
-    offers: int = 0
-    most_sends: int = 0
     converged: bool = True
     notes: dict = field(default_factory=dict)
+    #: With ``trace`` the label methods keep what each round sent, as (phase, src, dst, gid).
+    trace: bool = False
+    sent: list[DataFrame] = field(default_factory=list)
 
 
 def seed_state(vertices: DataFrame, cand: DataFrame, ground: DataFrame) -> DataFrame:
@@ -105,6 +106,9 @@ def _waiting(state: DataFrame) -> tuple[int, int]:
 
 def _round(state: DataFrame, adj: DataFrame, who: str, stats: RunStats) -> DataFrame:
     given = offers(state.where(f"active and {who}"), adj)
+    if stats.trace:
+        given = staged(given, "sent")
+        stats.sent.append(given.select(F.lit(stats.phases).alias("phase"), "src", "dst", "gid"))
     nxt = absorb(state, given)
     out = staged(nxt.withColumn("active", F.col("changed") | (F.col("active") & ~F.expr(who))).drop("changed"), "state")
     stats.rounds += 1
