@@ -11,4 +11,4 @@ def test_measures(spark):
     sent = S.send_counts(m).collect()
     assert sent and all(0 < r["busiest"] <= 2 and r["sends"] >= r["busiest"] and r["directed_edges"] == 22 for r in sent)
     step = {r["vid"]: r["x"] for r in S.solver_step(m).collect()}
-    assert step[0] == 1.0 and step[2] == 1 / 3
+    assert step[0] == 1.0 and step[2] == 0.5  # vertex 2 has two neighbours, one of them held
