@@ -183,6 +183,7 @@ def queries() -> dict[str, Query]:
         "candidates_tide": lambda s, d: M.candidates(_tide(s, d).edges),
         "candidates_pulse": lambda s, d: M.candidates(_pulse(s, d).edges),
         "candidates_exact_small": lambda s, d: M.candidates(_small(s, d).edges, "exact"),
+        "separation_pairs_small": lambda s, d: K.separation_pairs(_small(s, d).edges),
         "fan_vertices_tide": lambda s, d: M.fan_vertices(_tide(s, d).elements),
         "validate_tide": lambda s, d: M.validate_mesh(_tide(s, d).elements),
         "components_pulse": lambda s, d: B.component_ids(_pulse(s, d)),

@@ -8,11 +8,15 @@ Rounds grow with the depth of the forest.
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from meshground.operators import serial
 from meshground.operators.components import components
 from meshground.operators.mesh import both_ways
+from meshground.plans.shipping import ship
 from meshground.plans.staging import staged
 
 
@@ -105,3 +109,41 @@ def rooted_verdict(vertices: DataFrame, edges: DataFrame, ground: DataFrame, roo
     big = kept.groupBy("block_id").count().where("count > 2").select("block_id")
     k = kept.join(big, "block_id", "left_semi").select("vid").distinct().withColumn("k", F.lit(True))
     return vertices.select("vid").join(k, "vid", "left").select("vid", F.coalesce("k", F.lit(False)).alias("keep"))
+
+
+def _cuts(u: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """Vertices of two or more blocks, of a graph held in memory."""
+    if not len(u):
+        return u
+    b = serial.blocks(u, v)
+    ends = np.unique(np.stack([np.concatenate([u, v]), np.concatenate([b, b])]), axis=1)[0]
+    at, n = np.unique(ends, return_counts=True)
+    return at[n > 1]
+
+
+def separation_pairs(edges: DataFrame, limit: int = 20_000) -> DataFrame:
+    """(s, t), s < t: vertices that cut their component together while neither does alone.
+
+    Experimental: one linear pass for each vertex over the whole graph, which every worker holds, so
+    a graph of more than ``limit`` edges is refused.  Loops and repeated edges are ignored.
+    """
+    spark = edges.sparkSession
+    e = staged(edges.select(F.least("u", "v").cast("long").alias("u"), F.greatest("u", "v").cast("long").alias("v")).where("u <> v").distinct(), "simple")
+    if e.count() > limit:
+        raise ValueError(f"separation pairs are for graphs of at most {limit} edges")
+    ship(spark)
+    held = e.toArrow()
+    u, v = held["u"].to_numpy(), held["v"].to_numpy()
+    shared = spark.sparkContext.broadcast((u, v, _cuts(u, v)))
+
+    def run(batches):
+        u, v, alone = shared.value
+        for batch in batches:
+            for s in np.setdiff1d(batch.column("s").to_numpy(), alone):
+                rest = (u != s) & (v != s)
+                t = np.setdiff1d(_cuts(u[rest], v[rest]), alone)
+                t = t[t > s]
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(t), s)), pa.array(t)], ["s", "t"])
+
+    ids = e.select(F.explode(F.array("u", "v")).alias("s")).distinct().repartition(spark.sparkContext.defaultParallelism, "s")
+    return ids.mapInArrow(run, "s long, t long")

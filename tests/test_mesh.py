@@ -129,3 +129,27 @@ def test_random_meshes_three_ways(seed, size, grounds):
         assert (code[i] == 2) == keep
         assert (len(labels[i]) == 2) == keep
         assert (code[i] == 0) == (i not in every)
+
+
+def test_separation_pairs_against_removal(spark):
+    rng = random.Random(5)
+    pairs = sorted({tuple(sorted(rng.sample(range(14), 2))) for _ in range(22)})
+
+    def parts(gone):
+        left, n = {x for e in pairs for x in e} - gone, 0
+        while left:
+            n, todo = n + 1, [left.pop()]
+            while todo:
+                x = todo.pop()
+                near = {b if a == x else a for a, b in pairs if x in (a, b)} & left
+                left -= near
+                todo += near
+        return n
+
+    alone = {x for x in range(14) if parts({x}) > parts(set())}
+    vids = sorted({x for e in pairs for x in e} - alone)
+    want = {(s, t) for s in vids for t in vids if s < t and parts({s, t}) > parts({s})}
+    edges = spark.createDataFrame([*pairs, pairs[0][::-1], (3, 3)], "u long, v long")
+    assert {tuple(r) for r in blocks.separation_pairs(edges).collect()} == want and want
+    with pytest.raises(ValueError):
+        blocks.separation_pairs(edges, limit=5)
