@@ -21,7 +21,7 @@ def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeated lines go; so do documents of which no word is left."""
     names = docs.columns
-    return line_dedup.deduplicated(docs, drop_emptied=True).select(*[f"`{c}`" for c in names])
+    return line_dedup.deduplicated(docs, drop_emptied=True, every=True).select(*[f"`{c}`" for c in names])
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

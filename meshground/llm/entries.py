@@ -55,7 +55,7 @@ def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = line_dedup.deduplicated(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    done = line_dedup.deduplicated(_table(spark, sf_dir, "documents").select("doc_id", "text"), every=True)
     return done.select("doc_id", "n_lines", "n_equal_removed", "n_near_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 

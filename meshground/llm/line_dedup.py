@@ -1,9 +1,10 @@
 """Line dedup by a deletion-neighbourhood join, edit bound 1 in code points.
 
-A line with at least ``MIN_CHARS`` code points goes when an earlier line (smaller doc_id, or the
-same document and an earlier place) is equal to it or one edit away; what counts as earlier is
-judged on the input, not on what is left, so the result doesn't depend on any order of work.
-Shorter lines always stay.
+A line goes when an earlier line (smaller doc_id, or the same document and an earlier place) is
+equal to it or one edit away; what counts as earlier is judged on the input, not on what is left,
+so the result doesn't depend on any order of work.  With ``every`` all lines that hold a word are
+judged, of whatever length (the query and the pipeline do so); without it lines under
+``MIN_CHARS`` code points always stay.
 
 Equal lines are brought to their first place by one aggregation.  Two different lines one edit
 apart share a deletion variant: for a substitution both give the same variant by deleting the same
@@ -16,7 +17,7 @@ edit distance.  No key's lines are gathered or paired with each other.
 Before that, halves prune: lines one edit apart agree in their first or their last half, so only a
 line that shares a half with another line emits its variants.
 
-Cases: null and empty texts have no lines to remove; a document keeps its blank and short lines;
+Cases: null and empty texts have no lines to remove; a document keeps its blank lines;
 repeated rows of one doc_id count as one document read twice; an empty table gives no rows; extra
 columns are kept by ``deduplicated`` whatever their names.
 """
@@ -33,14 +34,16 @@ from meshground.llm.arrow import over_texts
 from meshground.plans.staging import dispose, staged
 
 MIN_CHARS = 24
+HAS_WORD = r"[^\x20\x09-\x0D]"
 SEND_ROWS = 500_000
 U = np.uint64
 
 
-def lines_of(docs: DataFrame, text: str = "text") -> DataFrame:
-    """(doc_id, place, line) of the lines long enough to be judged."""
+def lines_of(docs: DataFrame, text: str = "text", every: bool = False) -> DataFrame:
+    """(doc_id, place, line) of the lines to be judged."""
     t = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
-    return docs.select("doc_id", F.posexplode(F.split(t, "\n")).alias("place", "line")).where(F.length("line") >= MIN_CHARS)
+    long = F.length("line") >= MIN_CHARS
+    return docs.select("doc_id", F.posexplode(F.split(t, "\n")).alias("place", "line")).where(long | F.col("line").rlike(HAS_WORD) if every else long)
 
 
 def _digest(line: Column) -> list[Column]:
@@ -94,17 +97,17 @@ def variants(lines: DataFrame) -> DataFrame:
     return over_texts(lines, make, "id long, v long, at int", 256 << 10)
 
 
-def removed_lines(docs: DataFrame, text: str = "text") -> DataFrame:
+def removed_lines(docs: DataFrame, text: str = "text", every: bool = False) -> DataFrame:
     """(doc_id, place, near): the lines to go; ``near`` is false where an equal one came earlier."""
-    every = lines_of(docs, text).where("doc_id is not null")
+    judged = lines_of(docs, text, every).where("doc_id is not null")
     halves = half_keys(F.length("line"), F.col("line")).alias("ks")
-    marks = staged(every.select("doc_id", "place", *_digest(F.col("line")), halves), "line-marks")
+    marks = staged(judged.select("doc_id", "place", *_digest(F.col("line")), halves), "line-marks")
     firsts = staged(marks.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "place")).alias("f")).select("h1", "h2", "f.doc_id", "f.place"), "line-firsts")
     keyed = marks.select("h1", "h2", F.explode("ks").alias("k"))
     shared = keyed.groupBy("k").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo < hi").select("k")
     close = keyed.join(_sized(staged(shared, "shared-halves")), "k").select("h1", "h2").distinct()
     close = staged(close.join(firsts, ["h1", "h2"]).select(F.col("doc_id").alias("_d"), F.col("place").alias("_p")), "close")
-    some = every.join(_sized(close), (F.col("doc_id") == F.col("_d")) & (F.col("place") == F.col("_p")), "left_semi")
+    some = judged.join(_sized(close), (F.col("doc_id") == F.col("_d")) & (F.col("place") == F.col("_p")), "left_semi")
     lines = staged(some.dropDuplicates(["doc_id", "place"]).select("doc_id", "place", "line", F.xxhash64("doc_id", "place").alias("id")), "close-lines")
     order = lines.select("id", F.struct("doc_id", "place", "id").alias("o"))
     var = staged(variants(lines.select(F.col("id").alias("doc_id"), F.col("line").alias("text"))), "variants")
@@ -131,17 +134,17 @@ def removed_lines(docs: DataFrame, text: str = "text") -> DataFrame:
     near = staged(near, "near-lines")
     dispose(var, cand)
     gone = near.join(firsts, ["doc_id", "place"]).select("h1", "h2", F.lit(True).alias("near"))
-    judged = marks.join(firsts.select("h1", "h2", F.col("doc_id").alias("_d"), F.col("place").alias("_p")), ["h1", "h2"]).join(gone, ["h1", "h2"], "left")
+    decided = marks.join(firsts.select("h1", "h2", F.col("doc_id").alias("_d"), F.col("place").alias("_p")), ["h1", "h2"]).join(gone, ["h1", "h2"], "left")
     first = (F.col("doc_id") == F.col("_d")) & (F.col("place") == F.col("_p"))
-    return judged.where(~first | F.col("near")).select("doc_id", "place", F.coalesce(F.col("near") & first, F.lit(False)).alias("near")).distinct()
+    return decided.where(~first | F.col("near")).select("doc_id", "place", F.coalesce(F.col("near") & first, F.lit(False)).alias("near")).distinct()
 
 
-def deduplicated(docs: DataFrame, text: str = "text", drop_emptied: bool = False) -> DataFrame:
+def deduplicated(docs: DataFrame, text: str = "text", drop_emptied: bool = False, every: bool = False) -> DataFrame:
     """``docs`` with the rewritten text and ``n_lines``, ``n_equal_removed``, ``n_near_removed``."""
     names = list(docs.columns)
     safe = docs.select([F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)])
     key, t = f"c{names.index('doc_id')}", f"c{names.index(text)}"
-    gone = removed_lines(docs.select("doc_id", F.col(f"`{text}`").alias("text")), "text")
+    gone = removed_lines(docs.select("doc_id", F.col(f"`{text}`").alias("text")), "text", every)
     per_doc = gone.groupBy("doc_id").agg(
         F.array_sort(F.collect_list("place")).alias("_gone"),
         F.count_if(~F.col("near")).alias("_equal"),
@@ -160,7 +163,7 @@ def deduplicated(docs: DataFrame, text: str = "text", drop_emptied: bool = False
     new = F.when(F.col("_gone").isNull(), F.col(t)).otherwise(kept)
     out = both.withColumn("_new", new).withColumn("_n", F.size(lines).cast("long"))
     if drop_emptied:
-        out = out.where(F.col("_gone").isNull() | F.col("_new").rlike(r"[^\x20\x09-\x0D]"))
+        out = out.where(F.col("_gone").isNull() | F.col("_new").rlike(HAS_WORD))
     keep = [F.col("_new").alias(c) if c == text else F.col(f"c{i}").alias(c) for i, c in enumerate(names)]
     return out.select(
         *keep, F.col("_n").alias("n_lines"), F.coalesce("_equal", F.lit(0)).cast("long").alias("n_equal_removed"), F.coalesce("_near", F.lit(0)).cast("long").alias("n_near_removed")

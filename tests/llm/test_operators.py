@@ -88,6 +88,31 @@ def test_lines(spark):
     assert {r.doc_id: r.text or "" for r in line_dedup.deduplicated(docs(spark, rows)).collect()} == want
 
 
+def test_short_lines_are_judged_too(spark):
+    r = random.Random(5)
+    pieces = ["a", "ab", "b", "Les.", "Ler.", "And ornd.", "And ornd", " ", "", "\t", "é", "Thntst ndonre the.", "Thntst ndonrethe."]
+    rows = [(i, "\n".join(r.choice(pieces) + r.choice(["", "", "x", "yz"]) for _ in range(4))) for i in range(40)] + [(50, "Les.\nLes."), *EDGE]
+
+    def near(a, b):
+        if len(a) == len(b):
+            return sum(x != y for x, y in zip(a, b, strict=True)) < 2
+        a, b = sorted((a, b), key=len)
+        return len(b) - len(a) == 1 and any(b[:k] + b[k + 1 :] == a for k in range(len(b)))
+
+    seen, want = [], {}
+    for d, t in sorted(rows):
+        keep = []
+        for x in (t or "").split("\n"):
+            if not (WORD.search(x) and any(near(x, y) for y in seen)):
+                keep.append(x)
+            if WORD.search(x):
+                seen.append(x)
+        want[d] = "\n".join(keep)
+    assert {x.doc_id: x.text or "" for x in line_dedup.deduplicated(docs(spark, rows), every=True).collect()} == want
+    left = {x.doc_id for x in line_dedup.deduplicated(docs(spark, rows), drop_emptied=True, every=True).collect()}
+    assert 50 not in left and 901 in left
+
+
 def test_rules(spark):
     got = {r.doc_id: r for r in quality_rules.judged(docs(spark, ROWS)).collect()}
     for d, t in ROWS:
