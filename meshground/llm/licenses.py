@@ -1,12 +1,15 @@
 """License scan: base phrases, and an exact set-similarity join of text blocks with templates.
 
 Words are lower-cased (A-Z only) maximal runs of letters, digits and bytes above 127.  A *block*
-is a run of words within one line, twice as long as the template's distinct words (or the line, if
-shorter); it meets a template when it holds at least ``threshold`` of those distinct words.
-
-The join is the prefix-filter kind: tokens are ordered by how many blocks of the whole corpus hold
-them (rarest first, ties by spelling); a template of m words can only be met by a block that
-shares one of its first m - need + 1 words, where need = ceil(threshold * m); the block must have
+is a run of words of the text, line ends or not, at most twice as long as the template's distinct
+words; it meets a template when it holds at least ``threshold`` of those distinct words.  For each
+template the blocks stand apart: those with all words are taken first, from the left, then those
+with one less in the gaps, down to the least that meets it.  Blocks of different templates may
+overlap; a block begins and ends with words of its template.
+
+The join is the prefix-filter kind: tokens are ordered by how many lines of the whole corpus hold
+them (rarest first, ties by spelling); a template of m words can only be met by a text that
+shares one of its first m - need + 1 words, where need = ceil(threshold * m); the text must have
 ``need`` words (length filter); and after the first shared word, at place i of the template, no
 more than m - i words can be shared (positional filter).  What passes is counted exactly.
 
@@ -14,15 +17,17 @@ Templates are a table in code of a few hundred words, so the index over them is
 corpus is read twice (token counts, then the join) and only counts are shuffled.
 
 Cases: null texts are empty; without words there are no places, labels are empty and the score is
-0; repeated rows are scanned alike; an empty table gives no rows; of equal scores the smaller
-label leads.
+0; repeated rows are scanned alike; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
 import math
 import re
+from bisect import bisect_right
 from collections import defaultdict
+from collections.abc import Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -74,7 +79,7 @@ def template_sets(templates: Templates) -> list[frozenset[str]]:
 
 
 def token_counts(docs: DataFrame, templates: Templates = TEMPLATES, text: str = "text") -> dict[str, int]:
-    """Blocks of the whole corpus that hold each template word; at most as many rows as such words."""
+    """Lines of the whole corpus that hold each template word; at most as many rows as such words."""
     vocab = frozenset().union(*template_sets(templates))
 
     def make():
@@ -115,28 +120,49 @@ class TemplateIndex:
                 seen[k] = min(i, seen.get(k, i))
         return [k for k, i in seen.items() if len(block) >= self.need[k] <= len(self.sets[k]) - i and len(self.sets[k] & block) >= self.need[k]]
 
-    def matches(self, words: list[str]) -> dict[str, float]:
-        """Best containment by label in any run of twice a template's words within one line."""
-        out: dict[str, float] = {}
+    def matches(self, words: list[str]) -> list[tuple[int, int, str, float]]:
+        """(first word, last word, label, containment) of all blocks."""
+        out: list[tuple[int, int, str, float]] = []
         for k in self.candidates(frozenset(words)):
-            most = self._best_run(words, self.sets[k])
-            if most >= self.need[k]:
-                out[self.labels[k]] = max(out.get(self.labels[k], 0.0), most / len(self.sets[k]))
-        return out
-
-    @staticmethod
-    def _best_run(words: list[str], wanted: frozenset[str]) -> int:
-        held: dict[str, int] = {}
-        best, width = 0, 2 * len(wanted)
-        for i, w in enumerate(words):
-            if w in wanted:
-                held[w] = held.get(w, 0) + 1
-            if i >= width and (out := words[i - width]) in wanted:
-                held[out] -= 1
-                if not held[out]:
-                    del held[out]
-            best = max(best, len(held))
-        return best
+            m = len(self.sets[k])
+            hits = [(i, w) for i, w in enumerate(words) if w in self.sets[k]]
+            out += [(a, b, self.labels[k], n / m) for a, b, n in blocks_of(hits, 2 * m, self.need[k], m)]
+        return sorted(out, key=lambda x: (x[0], -x[3], x[2], x[1]))
+
+
+Hits = list[tuple[int, str]]
+
+
+def _apart(hits: Hits, low: int, high: int, width: int, n: int) -> Iterator[tuple[int, int]]:
+    """First and last hit of runs within ``low`` to ``high`` that hold ``n`` different words, earliest end first."""
+    held: dict[str, int] = {}
+    a = low
+    for b in range(low, high):
+        i, w = hits[b]
+        held[w] = held.get(w, 0) + 1
+        while hits[a][0] <= i - width or held[hits[a][1]] > 1:
+            held[hits[a][1]] -= 1
+            if not held[hits[a][1]]:
+                del held[hits[a][1]]
+            a += 1
+        if len(held) == n:
+            yield a, b
+            held, a = {}, b + 1
+
+
+def blocks_of(hits: Hits, width: int, need: int, most: int) -> list[tuple[int, int, int]]:
+    """(first word, last word, different words) of blocks that stand apart, the fullest taken first."""
+    out, free = [], [(0, len(hits))]
+    for n in range(most, need - 1, -1):
+        gaps = []
+        for low, high in free:
+            for a, b in _apart(hits, low, high, width, n):
+                out.append((hits[a][0], hits[b][0], n))
+                gaps.append((low, a))
+                low = b + 1
+            gaps.append((low, high))
+        free = gaps
+    return sorted(out)
 
 
 def phrase_places(words: list[str], phrase: list[str]) -> list[int]:
@@ -156,7 +182,7 @@ def phrase_places(words: list[str], phrase: list[str]) -> list[int]:
 
 SCHEMA = (
     "doc_id long, n_words long, n_base long, first_word long, last_word long, base_labels string, "
-    "labels string, score double, n_blocks long, blocks array<struct<line:int,label:string,containment:double>>"
+    "labels string, score double, n_blocks long, blocks array<struct<line:int,first:int,last:int,label:string,containment:double>>"
 )
 
 
@@ -178,16 +204,13 @@ def scanned(docs: DataFrame, templates: Templates = TEMPLATES, threshold: float
                     if found:
                         places += found
                         base.add(label)
-            blocks = []
-            for i, line in enumerate(low.split("\n")):
-                for k, c in index.matches(WORD.findall(line)).items():
-                    blocks.append((i, k, c))
-            blocks.sort(key=lambda b: (b[0], -b[2], b[1]))
-            labels = base | {k for _, k, _ in blocks}
+            blocks = index.matches(words)
+            ends = list(accumulate(len(WORD.findall(line)) for line in low.split("\n"))) if blocks else []
+            labels = base | {k for _, _, k, _ in blocks}
             score = 1.0 if base else max((c for *_, c in blocks), default=0.0)
             return (
                 len(words), len(places), min(places, default=None), max(places, default=None), ",".join(sorted(base)), ",".join(sorted(labels)), float(score), len(blocks),
-                [{"line": i, "label": k, "containment": c} for i, k, c in blocks],
+                [{"line": bisect_right(ends, a), "first": a, "last": b, "label": k, "containment": c} for a, b, k, c in blocks],
             )
 
         def work(batch: pa.RecordBatch) -> dict:

@@ -153,6 +153,29 @@ def test_secrets_and_licenses(spark):
     assert (q[1].n_base, q[1].first_word, q[1].last_word, q[1].base_labels) == (3, 0, 7, "cc-by-nc,mit") and q[900].score == 0
 
 
+def test_licenses_over_line_ends_and_again(spark):
+    bsd, mit = licenses.TEMPLATES[4][1], "Released under the MIT License"
+    wrapped = "# Some header\n" + bsd.replace(" source ", " source\n# ").replace(" modification, ", " modification,\n# ").replace(" that ", "\n# that ")
+    rows = [(1, wrapped), (2, f"{mit}. " * 3), (3, f"{licenses.TEMPLATES[0][1]} {mit}"), (4, "released the dog into the woods\n" * 50), *EDGE]
+    q = {x.doc_id: x for x in licenses.scanned(docs(spark, rows)).collect()}
+    assert (q[1].labels, q[1].score, [(b.line, b.first, b.last) for b in q[1].blocks]) == ("bsd", 1.0, [(1, 2, 22)])
+    assert [(b.first, b.last, b.label) for b in q[2].blocks] == [(0, 4, "mit"), (5, 9, "mit"), (10, 14, "mit")]
+    assert [(b.label, b.containment) for b in q[3].blocks] == [("mit", 1.0)] * 2 and q[4].n_blocks == 0
+
+    r = random.Random(2)
+    for _ in range(200):
+        words = [r.choice("abcdefx") for _ in range(r.randint(0, 30))]
+        hits, width, need = [(i, w) for i, w in enumerate(words) if w != "x"], 9, 5
+        got = licenses.blocks_of(hits, width, need, 6)
+        taken = {i for a, b, _ in got for i in range(a, b + 1)}
+        runs = [(i, j) for i in range(len(words)) for j in range(i, min(len(words), i + width))]
+        n_of = {x: len({w for w in words[x[0] : x[1] + 1] if w != "x"}) for x in runs}
+        assert max((n for n in n_of.values() if n >= need), default=0) == max((n for *_, n in got), default=0)
+        assert all(n_of[a, b] == n >= need for a, b, n in got)
+        assert not any(n >= need and taken.isdisjoint(range(x[0], x[1] + 1)) for x, n in n_of.items())
+        assert all(x[1] < y[0] for x, y in zip(got, got[1:], strict=False))
+
+
 def test_language_model(spark):
     good = [(i, "the cat sat on the mat and the dog ran to the old red barn " * 3) for i in range(40)]
     rows = good + [(100, "zq#xx vvk@@ qqz wwx jjq $$$ zzkk xqj " * 4)] + EDGE[:3]
