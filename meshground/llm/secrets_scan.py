@@ -18,6 +18,7 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -30,9 +31,11 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{24,}")
 ASSIGN_WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 
-# Words whose value is tried by guess cost.
+# Words whose value is tried by guess cost, also at the end of a name (db_pwd, dbPassword); and authorisation schemes, which a blank ends.
 CONTEXT = re.compile(
-    r"""\b(pwd|pass|passphrase|passcode|pin|login|credentials?|auth|bearer|private_?key|access_?key|client_?secret|user_?key|key|password|passwd|secret|token|api_?key)\b["']?[ \t]*(?:is[ \t]+|[:=]{1,2}>?[ \t]*)["'`]?([^\s"'`,;<>]{6,})""",
+    r"""(?:(?<![A-Za-z0-9])|(?<=(?-i:[a-z0-9]))(?=(?-i:[A-Z])))(?:"""
+    r"""(?:pwd|pass|passphrase|passcode|pin|login|credentials?|auth|bearer|private_?key|access_?key|client_?secret|user_?key|key|password|passwd|secret|token|api_?key)\b["']?[ \t]*(?:is[ \t]+|[:=]{1,2}>?[ \t]*)"""
+    r"""|bearer[ \t]+|authorization["']?[ \t]*[:=][ \t]*["']?(?:[a-z]+[ \t]+)?)["'`]?([^\s"'`,;<>]{6,})""",
     re.ASCII | re.IGNORECASE,
 )
 CONTEXT_WORDS = ("pwd", "pass", "pin", "login", "credential", "auth", "bearer", "key", "secret", "token", "api")
@@ -58,6 +61,12 @@ def _alphabet_bits(c: str) -> float:
     return math.log2(size)
 
 
+def _ends(least: int, most: int) -> Iterator[int]:
+    """Counts of a repeat at which a segment may end; in a very long one, those near its start and its end."""
+    yield from range(least, min(most, MAX_SEGMENT) + 1)
+    yield from range(max(least, MAX_SEGMENT + 1, most - MAX_SEGMENT), most + 1)
+
+
 def segment_costs(value: str, i: int) -> list[tuple[int, str, float]]:
     """(end, kind, bits) of every segment other than brute force that starts at ``i``."""
     out, n = [], len(value)
@@ -69,19 +78,20 @@ def segment_costs(value: str, i: int) -> list[tuple[int, str, float]]:
             swaps = sum(a != b for a, b in zip(part, low[i:j], strict=True))
             caps = sum(c.isupper() for c in value[i:j])
             out.append((j, "word", math.log2(RANK[part] + 1) + swaps + (min(caps, 1) + max(0, min(caps, j - i - caps) - 1))))
-    for m in (DATE.match(value, i),):
-        if m and m.end() - i >= 4:
-            out.append((m.end(), "date", math.log2(130) + (math.log2(366) if m.end() - i >= 6 else 0.0)))
+    if value[i].isdigit():
+        for j in range(i + 4, min(n, i + 10) + 1):
+            if DATE.fullmatch(value, i, j):
+                out.append((j, "date", math.log2(130) + (math.log2(366) if j - i >= 6 else 0.0)))
     j = i + 1
     while j < n and value[j] == value[i] and j - i < n:
         j += 1
-    if j - i >= 3:
-        out.append((j, "repeat", _alphabet_bits(value[i]) + math.log2(j - i)))
+    for k in _ends(3, j - i):
+        out.append((i + k, "repeat", _alphabet_bits(value[i]) + math.log2(k)))
     for unit in range(2, 9):
         block, k = value[i : i + unit], 1
         while len(block) == unit and value.startswith(block, i + k * unit):
             k += 1
-        if k >= 2:
+        for k in _ends(2, k):
             out.append((i + k * unit, "repeat", sum(map(_alphabet_bits, block)) + math.log2(k)))
     j, turns, way = i + 1, 0, None
     while j < min(n, i + 200) and low[j - 1] + low[j] in NEXT:
@@ -89,8 +99,8 @@ def segment_costs(value: str, i: int) -> list[tuple[int, str, float]]:
         turns += way is not None and step != way
         way = step
         j += 1
-    if j - i >= 3:
-        out.append((j, "walk", math.log2(47) + math.log2(j - i) + 2.0 * turns))
+        if j - i >= 3:
+            out.append((j, "walk", math.log2(47) + math.log2(j - i) + 2.0 * turns))
     return out
 
 
@@ -135,13 +145,14 @@ def guessed_spans(text: str, low: str, min_bits: float = MIN_BITS) -> list[tuple
     if not any(w in low for w in CONTEXT_WORDS):
         return []
     out = []
-    for m in CONTEXT.finditer(text):
-        value = m.group(2).rstrip(".)")
-        mixed = any(c.isdigit() for c in value) or sum(not c.isalnum() for c in value) > 0
-        if len(value) >= 6 and mixed:
+    at = upto = 0
+    while m := CONTEXT.search(text, at):
+        at, value = m.start(1), m.group(1).rstrip(".)")  # a value may itself be a context word
+        if len(value) >= 6 and m.start(1) >= upto:
             bits, _ = guess_bits(value)
             if bits >= min_bits:
-                out.append((m.start(2), 3, m.start(2) + len(value), bits))
+                upto = m.start(1) + len(value)
+                out.append((m.start(1), 3, upto, bits))
     return out
 
 

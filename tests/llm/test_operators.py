@@ -153,6 +153,21 @@ def test_secrets_and_licenses(spark):
     assert (q[1].n_base, q[1].first_word, q[1].last_word, q[1].base_labels) == (3, 0, 7, "cc-by-nc,mit") and q[900].score == 0
 
 
+def test_guess_costs_of_every_value(spark):
+    found = {
+        "pwd: xKqZrTvWbNmLpQsDyHgF": "xKqZrTvWbNmLpQsDyHgF", "aws_secret_access_key = wJalrXUtnFEMI/K7MDENG": "wJalrXUtnFEMI/K7MDENG", "DB_PASSWORD=p@ss!x9#Lq2": "p@ss!x9#Lq2",
+        "db_pwd: x9$Kq2!vbn7": "x9$Kq2!vbn7", "Authorization: Bearer hT7wQz93LmXv": "hT7wQz93LmXv", "dbPassword=zT8!kLw2#Qd": "zT8!kLw2#Qd", "auth: Bearer hT7wQz93LmXv": "hT7wQz93LmXv",
+        "my-token: ключдоступакбазе": "ключдоступакбазе",
+    }
+    r = {x.doc_id: x for x in secrets_scan.scanned(docs(spark, list(enumerate(found)))).collect()}
+    for i, (t, v) in enumerate(found.items()):
+        assert r[i].n_guess == 1 and f"guess:{t.index(v)}:{t.index(v) + len(v)}" in r[i].spans.split(","), t
+    assert all(secrets_scan.guessed_spans(t, t.lower()) == [] for t in ("pwd: password", "monkey: hgfxqzwvkjrt", "pin = qwerty"))
+    # the run may have to end before its last letter, so that the word can begin with it
+    for v, kinds in (("sssssecret", ["repeat", "word"]), ("s" * 60 + "ecret", ["repeat", "word"]), ("abcdefghello", ["walk", "word"])):
+        assert [k for *_, k in secrets_scan.guess_bits(v)[1]] == kinds, v
+
+
 def test_licenses_over_line_ends_and_again(spark):
     bsd, mit = licenses.TEMPLATES[4][1], "Released under the MIT License"
     wrapped = "# Some header\n" + bsd.replace(" source ", " source\n# ").replace(" modification, ", " modification,\n# ").replace(" that ", "\n# that ")
