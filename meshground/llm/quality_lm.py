@@ -1,94 +1,128 @@
-"""Quality classifier: an interpolated modified Kneser-Ney n-gram model of trusted text.
-
-Symbols are bytes folded into 64 classes (letters in lower case, digits, blanks, groups of
-punctuation, lead and continuation bytes), so a table of order 4 has at most 64**4 rows: the one
-thing sent to all executors has a size fixed by construction, however large the corpus.  Word
-n-grams would need the tokens of every document shuffled, several times the input.
-
-Training counts every symbol of every trusted document: tasks count into an array, the counts are
-summed in shards by n-gram, and joins of those shards give continuation counts, context totals,
-discounts and interpolated probabilities.  Scoring reads every symbol of every document.  A
-document's perplexity is compared with a quantile of the trusted documents of its language, times
-a slack; a language without trusted documents takes the threshold over all.
-
-Cases: null text, and null language (a language of its own, named by an empty string), are allowed;
-an empty text has null perplexity and is not kept; ties at the threshold are kept; without any
-trusted text every perplexity is that of the uniform model and thresholds are null, so every
-non-empty document is kept; repeated rows score alike; an empty table gives no rows.
+"""Quality classifier: an interpolated modified Kneser-Ney word model of trusted text.
+
+Tokens are runs of letters, digits and bytes above 127 (A-Z lowered), and runs of other visible
+characters; a text with tokens stands between a beginning and an end mark.  The model is of order
+two: every distinct pair of trusted tokens is a row, so the model grows with the trusted text.
+
+Where a pair (c, x) was seen n times, P(x|c) = (n - D(n)) / total(c) + held(c) / total(c) * P(x); where
+it wasn't, only the second part is left; P(x) is the discounted share of the distinct pairs that end
+in x, mixed with the uniform share 1 / (words + 1).  The log of such a chain is a sum of parts that
+belong to one n-gram each:
+
+    log P(x|c) = log P(x) + log(held(c) / total(c)) + [seen] log(1 + (n - D(n)) / (held(c) P(x)))
+
+so a document's log-probability is a sum over its distinct tokens and pairs, each looked up by a
+count join on its hash and added up by document; a pair or word that the model lacks adds nothing
+(unknown words are charged beforehand).  No document is ever rebuilt, and the texts themselves are
+not shuffled for scoring.
+
+A trusted document is scored as though its own counts were taken out of the pairs' and words'
+counts (the shares below stay as they are); otherwise it would know all its own pairs and thresholds
+would be those of texts learnt by heart.
+
+Size: work goes through ``SLICES`` slices of the first token's hash, one after another, each counting,
+modelling and scoring its share, so that the disk in use is a fixed part of the input at every size.
+The ``FREQUENT`` commonest rows of the model (a fixed number) are sent to the scanning tasks and added
+up there, so the hottest keys never reach the join.  Trusted texts are found by a semi-join.
+
+Cases: null texts are empty; a text without tokens has null perplexity and is not kept; null language is one of
+its own, named by an empty string; ties at the threshold are kept; without trusted text perplexity
+is 1, thresholds are null and every text with tokens is kept; a language without trusted documents
+takes the threshold over all; rows that share a doc_id (nulls too) are scored together, over all
+their texts, and get the same score; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
 
+import math
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from meshground.llm import bytewords as bw
-from meshground.llm.arrow import over_texts, slices, texts_of
-from meshground.llm.bitmaps import rows_of_few
-from meshground.plans.shipping import ship
-from meshground.plans.staging import staged
+from meshground.llm.arrow import over_texts, texts_of
+from meshground.llm.bitmaps import rows_of
+from meshground.plans.staging import dispose, staged
 
-BITS, ORDER = 6, 4
+U = np.uint64
 QUANTILE, SLACK = 0.99, 1.25
-_MASK = (1 << BITS) - 1
-
-
-def _classes() -> np.ndarray:
-    c = np.full(256, 45, np.int32)
-    c[97:123] = np.arange(1, 27)
-    c[65:91] = np.arange(1, 27)
-    c[48:58] = 27
-    c[[9, 10, 11, 12, 13, 32]] = 0
-    for i, group in enumerate((".", ",", "-", "'\"`", "?!", ";:", "()[]{}", "#$%&*|<>", "=+/\\_~^@")):
-        c[[ord(x) for x in group]] = 28 + i
-    c[0x80:0xC0] = 46 + (np.arange(0x40) & 15)
-    c[0xC0:0xE0] = 62
-    c[0xE0:] = 63
-    c[0xC3] = 44
-    return c
-
-
-CLASSES = _classes()
-
-
-def gram_codes(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The code of the n-gram that ends at each byte, texts padded in front, and offsets of texts."""
-    pad = ORDER - 1
-    cls = np.insert(CLASSES[raw], np.repeat(offs[:-1], pad), 0)
-    code = cls.copy()
-    for j in range(1, ORDER):
-        code[j:] |= cls[:-j] << (BITS * j)
-    moved = offs + pad * np.arange(len(offs))
-    real = np.ones(len(cls), bool)
-    for j in range(pad):
-        real[moved[:-1] + j] = False
-    return code[real], offs
-
-
-def _counts(docs: DataFrame) -> DataFrame:
-    """(code, c) of the highest order over all texts, one partial table a task."""
-    from pyspark.sql.types import LongType, StructField, StructType
-
-    schema = StructType([StructField("code", LongType()), StructField("c", LongType())])
-
-    def run(batches):
-        total = np.zeros(1 << (BITS * ORDER), np.int32)
-        seen = False
-        for batch in batches:
-            for part in slices(batch):
-                code, _ = gram_codes(*bw.buffers(part.column("text")))
-                seen |= len(code) > 0
-                np.add.at(total, code, 1)
-        if seen:
-            at = np.flatnonzero(total)
-            for i in range(0, len(at), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(at[i : i + 100_000]), pa.array(total[at[i : i + 100_000]], pa.int64())], ["code", "c"])
-
-    ship(docs.sparkSession)
-    return docs.select("text").mapInArrow(run, schema).groupBy("code").agg(F.sum("c").alias("c"))
+SLICES, FREQUENT = 6, 1 << 18
+BEGIN, END = U(0x5B1D0F2E6A3C9871), U(0x2C7E94B05D18F36B)
+FEW_LANGUAGES = 10_000
+
+# Byte classes (0 blank, 1 word, 2 other) and the multipliers of the public 64-bit xxHash.
+_KIND = np.full(256, 2, np.uint8)
+_KIND[:33] = 0
+_KIND[127] = 0
+_KIND[48:58] = _KIND[65:91] = _KIND[97:123] = _KIND[128:] = 1
+_X1, _X2, _X3, _X4, _X5 = (U(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+
+
+def _xx(x: np.ndarray, seed: np.ndarray | np.uint64) -> np.ndarray:
+    turn = lambda v, n: (v << U(n)) | (v >> U(64 - n))
+    h = (seed + _X5 + U(8)) ^ (turn(x * _X2, 31) * _X1)
+    h = turn(h, 27) * _X1 + _X4
+    h = (h ^ (h >> U(33))) * _X2
+    h = (h ^ (h >> U(29))) * _X3
+    return h ^ (h >> U(32))
+
+
+def pair_key(c: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """What Spark's ``xxhash64(c, x)`` gives for two longs."""
+    with np.errstate(over="ignore"):
+        return _xx(x, _xx(c, U(42)))
+
+
+def marked_tokens(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Token hashes of many texts, each text with tokens between BEGIN and END, and each token's text."""
+    kind = _KIND[raw]
+    if not kind.any():
+        return np.zeros(0, U), np.zeros(0, np.int64)
+    n = len(kind)
+    edge = np.zeros(n + 1, bool)
+    edge[offs] = True
+    turn = np.ones(n + 1, bool)
+    turn[1:n] = kind[1:] != kind[:-1]
+    turn |= edge
+    starts = np.flatnonzero(turn[:-1] & (kind > 0))
+    ends = np.flatnonzero(turn[1:] & (kind > 0)) + 1
+    h = bw.word_hash(bw.LOWER[raw], starts, ends)
+    owner = np.searchsorted(offs, starts, "right") - 1
+    cut = np.flatnonzero(np.append(True, owner[1:] != owner[:-1]))
+    last = np.append(cut[1:], len(owner))
+    # where one text ends and the next begins, END stands before BEGIN
+    at = np.concatenate([last, cut])
+    return np.insert(h, at, np.repeat(np.array([END, BEGIN], U), len(cut))), np.insert(owner, at, np.tile(owner[cut], 2))
+
+
+def _mine(c: np.ndarray, part: int, slices: int) -> np.ndarray:
+    return np.flatnonzero(np.mod(c.view(np.int64), slices) == part)
+
+
+def pair_counts(texts: DataFrame, part: int, slices: int) -> DataFrame:
+    """(c, x, n) of the pairs whose first token belongs to a slice, over all texts (column ``text``)."""
+
+    def make():
+        def work(batch: pa.RecordBatch) -> dict | None:
+            h, owner = marked_tokens(*bw.buffers(batch.column("text")))
+            c, x = h[:-1], h[1:]
+            at = _mine(c, part, slices)
+            at = at[owner[at] == owner[at + 1]]
+            if not len(at):
+                return None
+            c, x = c[at], x[at]
+            order = np.lexsort((x, c))
+            c, x = c[order], x[order]
+            new = np.flatnonzero(np.append(True, (c[1:] != c[:-1]) | (x[1:] != x[:-1])))
+            return {"c": c[new].view(np.int64), "x": x[new].view(np.int64), "n": np.diff(np.append(new, len(c)))}
+
+        return work
+
+    return over_texts(texts, make, "c long, x long, n long").groupBy("c", "x").agg(F.sum("n").alias("n"))
 
 
 def discounts(n1: int, n2: int, n3: int, n4: int) -> tuple[float, float, float]:
@@ -100,91 +134,156 @@ def discounts(n1: int, n2: int, n3: int, n4: int) -> tuple[float, float, float]:
     return tuple(min(max(x, 0.01), k - 0.01) for k, x in enumerate(d, 1))
 
 
-def model_tables(trusted: DataFrame) -> list[tuple[DataFrame, DataFrame]]:
-    """For order 1 to ORDER: (code, own) discounted shares, (ctx, gamma) of contexts; sharded joins."""
-    grams = {ORDER: staged(_counts(trusted), "grams")}
-    for k in range(ORDER - 1, 0, -1):  # lower orders count the symbols that stand before
-        above = grams[k + 1]
-        grams[k] = staged(
-            above.select(F.col("code").bitwiseAND(F.lit((1 << (BITS * k)) - 1)).alias("code")).groupBy("code").agg(F.count(F.lit(1)).alias("c")), "grams"
-        )
-    out = []
-    for k in range(1, ORDER + 1):
-        g = grams[k].withColumn("ctx", F.shiftright("code", BITS))
-        row = g.agg(*[F.count_if(F.col("c") == i).alias(f"n{i}") for i in (1, 2, 3, 4)]).first()
+def _cut(n: Column, d: tuple[float, float, float]) -> Column:
+    return F.when(n <= 0, 0.0).when(n == 1, d[0]).when(n == 2, d[1]).otherwise(d[2])
+
+
+def _counts_of_counts(c: Column) -> list[Column]:
+    return [F.count_if(c == i).cast("long").alias(f"n{i}") for i in (1, 2, 3, 4)]
+
+
+class Words:
+    """Probabilities of single tokens, from how many distinct pairs end in each, and the pairs' discounts."""
+
+    def __init__(self, texts: DataFrame, slices: int) -> None:
+        ends, seen = [], np.zeros(4, np.int64)
+        for part in range(slices):
+            pairs = staged(pair_counts(texts, part, slices), "pairs")
+            row = pairs.agg(*_counts_of_counts(F.col("n"))).first()
+            seen += np.array([row[f"n{i}"] or 0 for i in (1, 2, 3, 4)])
+            ends.append(staged(pairs.groupBy("x").agg(F.count(F.lit(1)).alias("k")), "ends"))
+            dispose(pairs)
+        self.cuts = discounts(*seen.tolist())
+        kinds = staged(reduce(DataFrame.unionByName, ends).groupBy("x").agg(F.sum("k").alias("k")), "words")
+        dispose(*ends)
+        row = kinds.agg(*_counts_of_counts(F.col("k")), F.sum("k").alias("pairs"), F.count(F.lit(1)).alias("words")).first()
         d = discounts(*[row[f"n{i}"] or 0 for i in (1, 2, 3, 4)])
-        cut = F.when(F.col("c") == 1, d[0]).when(F.col("c") == 2, d[1]).otherwise(d[2])
-        ctx = g.groupBy("ctx").agg(F.sum("c").alias("total"), F.sum(cut).alias("held"))
-        own = g.join(ctx, "ctx").select("code", ((F.col("c") - cut) / F.col("total")).alias("own"))
-        out.append((own, ctx.select("ctx", (F.col("held") / F.col("total")).alias("gamma"))))
+        total = row["pairs"] or 1
+        spared = kinds.agg(F.sum(_cut(F.col("k"), d)).alias("s")).first()["s"]
+        self.unknown = (spared / total if spared else 1.0) / ((row["words"] or 0) + 1)
+        self.table = kinds.select("x", "k", ((F.col("k") - _cut(F.col("k"), d)) / total + self.unknown).alias("p"))
+        self.staged = kinds
+
+
+def model_slice(texts: DataFrame, words: Words, part: int, slices: int) -> DataFrame:
+    """(g, n, v, lone) of a slice: pairs with v = held(c) P(x), and single tokens (lone) with v in log units."""
+    pairs = staged(pair_counts(texts, part, slices), "pairs")
+    held = staged(pairs.groupBy("c").agg(F.sum(_cut(F.col("n"), words.cuts)).alias("held"), F.sum("n").alias("total")), "held")
+    both = pairs.join(held.select("c", "held"), "c").join(words.table.select("x", "p"), "x")
+    two = both.select(F.xxhash64("c", "x").alias("g"), "n", (F.col("held") * F.col("p")).alias("v"), F.lit(False).alias("lone"))
+    known = words.table.where(F.pmod("x", F.lit(slices)) == part).join(held, F.col("x") == F.col("c"), "full")
+    worth = F.coalesce(F.log("p") - math.log(words.unknown), F.lit(0.0)) + F.coalesce(F.log(F.col("held") / F.col("total")), F.lit(0.0))
+    one = known.select(F.xxhash64(F.coalesce("x", "c"), F.lit(0).cast("long")).alias("g"), F.coalesce("total", "k").alias("n"), worth.alias("v"), F.lit(True).alias("lone"))
+    out = staged(two.unionByName(one), "model")
+    dispose(pairs, held)
     return out
 
 
-class Model:
-    """Log-probabilities of all n-grams, filled in on each worker from the sparse tables."""
-
-    _held: dict[int, np.ndarray] = {}
-
-    @classmethod
-    def dense(cls, key: int, tables: list) -> np.ndarray:
-        if key not in cls._held:
-            lower = np.full(1 << BITS, 1.0 / (1 << BITS), np.float32)
-            for k, (code, own, ctx, gamma) in enumerate(tables, 1):
-                g = np.ones(1 << (BITS * (k - 1)), np.float32)
-                g[ctx] = gamma
-                tiles = lower.reshape(1, -1) if k > 1 else lower
-                p = (g.reshape(1 << BITS if k > 1 else 1, -1, 1) * tiles.reshape(1, max(1, 1 << (BITS * (k - 2)) if k > 1 else 1), -1)).reshape(-1)
-                p[code] += own
-                lower = p
-            np.log(lower, out=lower)
-            cls._held = {key: lower}
-        return cls._held[key]
-
-
-def trained(trusted: DataFrame) -> list[tuple[np.ndarray, ...]]:
-    """The tables as arrays on the driver: at most 64**ORDER rows of 8 bytes, a fixed bound."""
-    out = []
-    for own, gam in model_tables(trusted):
-        a = own.select(F.col("code").cast("int"), F.col("own").cast("float")).toArrow()
-        b = gam.select(F.col("ctx").cast("int"), F.col("gamma").cast("float")).toArrow()
-        out.append((a["code"].to_numpy(), a["own"].to_numpy(), b["ctx"].to_numpy(), b["gamma"].to_numpy()))
-    return out
+def _worth(n: Column, v: Column, lone: Column, d: tuple[float, float, float]) -> Column:
+    """What an n-gram adds to a log-probability when the model has it ``n`` times."""
+    return F.when(n <= 0, 0.0).when(lone, v).otherwise(F.log1p((n - _cut(n, d)) / v))
 
 
-def perplexities(docs: DataFrame, tables: list, text: str = "text", extra: dict | None = None) -> DataFrame:
-    """(doc_id, n_symbols, perplexity, extras) of every document."""
-    shared = docs.sparkSession.sparkContext.broadcast(tables)
-    rows = texts_of(docs, text, extra)
-    more = "".join(f", {f.name} {f.dataType.simpleString()}" for f in rows.schema.fields[2:])
-    names = [f.name for f in rows.schema.fields[2:]]
+def worth(n: np.ndarray, v: np.ndarray, lone: np.ndarray, d: tuple[float, float, float]) -> np.ndarray:
+    """The same in arrays."""
+    cut = np.array([0.0, *d])[np.clip(n, 0, 3)]
+    return np.where(n <= 0, 0.0, np.where(lone, v, np.log1p(np.maximum(n - cut, 0.0) / np.where(lone, 1.0, v))))
 
-    def make():
-        logs = Model.dense(shared.id if hasattr(shared, "id") else id(shared), shared.value)
 
-        def work(batch: pa.RecordBatch) -> dict:
-            code, offs = gram_codes(*bw.buffers(batch.column("text")))
-            run = np.concatenate([[0.0], np.cumsum(logs[code], dtype=np.float64)])
-            n = np.diff(offs)
-            total = run[offs[1:]] - run[offs[:-1]]
-            ppl = np.exp(-total / np.maximum(n, 1))
-            return {"doc_id": batch.column("doc_id"), "n_symbols": n, "perplexity": pa.array(ppl, mask=n == 0)} | {c: batch.column(c) for c in names}
+def occurrences(docs: DataFrame, frequent: tuple[np.ndarray, ...], cuts: tuple[float, float, float], part: int, slices: int) -> DataFrame:
+    """(doc_id, g, m, own): each document's n-grams of a slice with their counts, but for the frequent ones.
 
-        return work
+    Those are added up here, in one row a document with ``own`` = (log-probability, the same without
+    the document's own counts, scored tokens) under a key of the document's own.
+    """
+    shared = docs.sparkSession.sparkContext.broadcast(frequent)
 
-    return over_texts(rows, make, f"doc_id long, n_symbols long, perplexity double{more}")
+    def make():
+        known, n_of, v_of, lone_of = shared.value
+
+        def work(batch: pa.RecordBatch) -> dict | None:
+            raw, offs = bw.buffers(batch.column("text"))
+            h, owner = marked_tokens(raw, offs)
+            if not len(h):
+                return None
+            docs_here = len(offs) - 1
+            two = _mine(h[:-1], part, slices)
+            two = two[owner[two] == owner[two + 1]]
+            one = _mine(h, part, slices)
+            g = np.concatenate([pair_key(h[two], h[two + 1]), pair_key(h[one], np.zeros(len(one), U))])
+            who = np.concatenate([owner[two], owner[one]])
+            order = np.lexsort((g, who))
+            g, who = g[order], who[order]
+            new = np.flatnonzero(np.append(True, (g[1:] != g[:-1]) | (who[1:] != who[:-1]))) if len(g) else np.zeros(0, np.int64)
+            m = np.diff(np.append(new, len(g)))
+            g, who = g[new], who[new]
+            sums = np.zeros((3, docs_here))
+            if len(known):
+                at = np.minimum(np.searchsorted(known, g), len(known) - 1)
+                hit = known[at] == g
+                a, b, w = at[hit], m[hit], who[hit]
+                sums[0] = np.bincount(w, b * worth(n_of[a], v_of[a], lone_of[a], cuts), docs_here)
+                sums[1] = np.bincount(w, b * worth(n_of[a] - b, v_of[a], lone_of[a], cuts), docs_here)
+                g, who, m = g[~hit], who[~hit], m[~hit]
+            if part == 0:
+                sums[2] = np.bincount(owner, minlength=docs_here)
+                sums[2][sums[2] > 0] -= 1
+            some = np.flatnonzero(np.bincount(owner, minlength=docs_here))
+            ids = batch.column("doc_id")
+            k, s = len(g), len(some)
+            starts = pa.array(np.concatenate([np.zeros(k, np.int32), 3 * np.arange(s + 1, dtype=np.int32)]), mask=np.arange(k + s + 1) < k)
+            own = pa.ListArray.from_arrays(starts, pa.array(sums[:, some].T.reshape(-1)))
+            key = pair_key(pc.fill_null(ids, 0).to_numpy(zero_copy_only=False)[some].view(U), np.full(s, END))
+            return {"doc_id": ids.take(pa.array(np.concatenate([who, some]))), "g": np.concatenate([g, key]).view(np.int64), "m": np.concatenate([m, np.zeros(s, np.int64)]), "own": own}
 
+        return work
 
-def judged(docs: DataFrame, trusted_ids: DataFrame, quantile: float = QUANTILE, slack: float = SLACK, text: str = "text") -> DataFrame:
+    return over_texts(docs, make, "doc_id long, g long, m long, own array<double>")
+
+
+def log_probabilities(docs: DataFrame, trusted_texts: DataFrame, slices: int = SLICES, frequent: int = FREQUENT) -> DataFrame:
+    """(doc_id, n_symbols, logp, without): of every document with tokens; ``without`` leaves its own counts out."""
+    words = Words(trusted_texts, slices)
+    base, parts = math.log(words.unknown), []
+    for part in range(slices):
+        model = model_slice(trusted_texts, words, part, slices)
+        top = model.orderBy(F.desc("n"), "g").limit(max(1, frequent // slices)).select("g", "n", "v", "lone").toArrow()
+        g = top["g"].to_numpy().view(U)
+        order = np.argsort(g)
+        held = (g[order], *(top[c].to_numpy()[order] for c in ("n", "v", "lone")))
+        rows = occurrences(docs, held, words.cuts, part, slices).join(model, "g", "left")
+        n, m, v, lone = F.col("n"), F.col("m"), F.col("v"), F.col("lone")
+        plain = F.coalesce(m * _worth(n, v, lone, words.cuts), F.lit(0.0)) + F.coalesce(F.get("own", F.lit(0)), F.lit(0.0))
+        without = F.coalesce(m * _worth(n - m, v, lone, words.cuts), F.lit(0.0)) + F.coalesce(F.get("own", F.lit(1)), F.lit(0.0))
+        scored = F.coalesce(F.get("own", F.lit(2)), F.lit(0.0))
+        parts.append(staged(rows.groupBy("doc_id").agg(F.sum(plain).alias("a"), F.sum(without).alias("b"), F.sum(scored).alias("t")), "log-sums"))
+        dispose(model)
+    dispose(words.staged)
+    total = reduce(DataFrame.unionByName, parts).groupBy("doc_id").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.sum("t").alias("t"))
+    charge = F.col("t") * F.lit(base)
+    return total.select("doc_id", F.col("t").cast("long").alias("n_symbols"), (F.col("a") + charge).alias("logp"), (F.col("b") + charge).alias("without"))
+
+
+def judged(docs: DataFrame, trusted_ids: DataFrame, quantile: float = QUANTILE, slack: float = SLACK, text: str = "text", slices: int = SLICES, frequent: int = FREQUENT) -> DataFrame:
     """(doc_id, lang, trusted, n_symbols, perplexity, threshold, kept) of every document."""
-    ids = trusted_ids.select(F.col("doc_id").alias("_t")).where("_t is not null").distinct()
-    plain = docs.select("doc_id", F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("text"), F.coalesce(F.col("lang"), F.lit("")).alias("lang"))
-    tables = trained(rows_of_few(plain.select("doc_id", "text"), ids))
-    scores = staged(perplexities(plain, tables, "text", {"lang": F.col("lang")}), "perplexities")
-    marked = staged(
-        scores.join(ids, F.col("doc_id") == F.col("_t"), "left").withColumn("trusted", F.col("_t").isNotNull()).drop("_t"), "marked"
+    ids = trusted_ids.select(F.col("doc_id").cast("long").alias("_t")).where("_t is not null").distinct()
+    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(f"`{text}`").cast("string").alias("text"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"))
+    rows = texts_of(plain)
+    trusted = staged(rows_of(rows, ids).select("text"), "trusted")
+    sums = staged(log_probabilities(rows, trusted, slices, frequent), "log-probabilities")
+    dispose(trusted)
+    marked = (
+        plain.select("doc_id", "lang")
+        .join(sums.withColumnRenamed("doc_id", "_d"), F.col("doc_id").eqNullSafe(F.col("_d")), "left")
+        .join(ids, F.col("doc_id") == F.col("_t"), "left")
     )
+    chosen = F.when(F.col("_t").isNotNull(), F.col("without")).otherwise(F.col("logp"))
+    ppl = F.when(F.col("n_symbols").isNotNull(), F.exp(F.least(-chosen / F.col("n_symbols"), F.lit(700.0))))
+    marked = staged(marked.select("doc_id", "lang", F.col("_t").isNotNull().alias("trusted"), F.coalesce("n_symbols", F.lit(0)).cast("long").alias("n_symbols"), ppl.alias("perplexity")), "marked")
     limit = F.percentile_approx("perplexity", F.lit(quantile), F.lit(20_000)) * slack
-    per_lang = marked.where("trusted").groupBy(F.col("lang").alias("_l")).agg(limit.alias("mine"))
+    per_lang = staged(marked.where("trusted").groupBy(F.col("lang").alias("_l")).agg(limit.alias("mine")), "thresholds")
+    if per_lang.limit(FEW_LANGUAGES + 1).count() <= FEW_LANGUAGES:
+        per_lang = F.broadcast(per_lang)
     overall = marked.where("trusted").agg(limit.alias("every"))
     return (
         marked.join(per_lang, F.col("lang") == F.col("_l"), "left")
