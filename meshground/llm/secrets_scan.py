@@ -6,20 +6,27 @@ small charge for each segment.  A value at or above ``MIN_BITS`` is a span of ki
 
 Costs (log2 of guesses): a word by its rank in the list, plus capitals and look-alike digits; a
 date by its span of years; a repeat by its unit and count; a walk by its start, length and turns;
-brute force by the alphabet of its characters.
+brute force by the alphabet of its characters.  The list is a short one of password words and then
+the whole words of a public tokenizer's vocabulary in the order of its ranks.
 
-Cases: null and empty texts have no spans; values of any length are segmented whole (spans other
-than brute force are at most ``MAX_SEGMENT`` long, so time is linear); repeated rows are scanned
-alike; an empty table gives no rows.  Offsets are code points, end exclusive.
+The least total is exact: each place keeps two states, ending in a brute-force span (which a next
+character continues without a new charge) or in another segment, and segments of every length are
+offered.  Repeats and walks cost the log of their length, so of two starts in one run that the
+earlier once beats, the later can never win again; only unbeaten starts offer their ends, which
+keeps time in proportion to the value's length.
+
+Cases: null and empty texts have no spans; values of any length are segmented whole; repeated rows
+are scanned alike; an empty table gives no rows.  Offsets are code points, end exclusive.
 """
 
 from __future__ import annotations
 
+import base64
 import hashlib
 import math
 import re
-from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -40,7 +47,7 @@ CONTEXT = re.compile(
 )
 CONTEXT_WORDS = ("pwd", "pass", "pin", "login", "credential", "auth", "bearer", "key", "secret", "token", "api")
 KINDS = ("assign", "access", "hex", "guess")
-MIN_BITS, MAX_SEGMENT, SEGMENT_BITS = 36.0, 24, 1.0
+MIN_BITS, SEGMENT_BITS = 36.0, 1.0
 
 # Frequent password words, commonest first.
 WORDS = (
@@ -49,11 +56,36 @@ WORDS = (
     "changeme default example sample dummy public private token apikey service server client database "
     "the and for with your this that from key pass word life time year day man world work"
 ).split()
-RANK = {w: i + 1 for i, w in enumerate(WORDS)}
-ROWS = ("1234567890", "qwertyuiop", "asdfghjkl", "zxcvbnm", "abcdefghijklmnopqrstuvwxyz")
-NEXT = {a + b for row in ROWS for s in (row, row[::-1]) for a, b in zip(s, s[1:], strict=False)}
+# Lines of keys, and characters written for letters.
+LINES = ("1234567890", "qwertyuiop", "asdfghjkl", "zxcvbnm", "abcdefghijklmnopqrstuvwxyz", "1qaz", "2wsx", "3edc", "4rfv", "5tgb", "6yhn", "7ujm")
 ALIKE = str.maketrans({"0": "o", "1": "l", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s", "!": "i"})
 DATE = re.compile(r"(?:19|20)\d\d(?:[-/.]?(?:0[1-9]|1[0-2])(?:[-/.]?(?:0[1-9]|[12]\d|3[01]))?)?|(?:0[1-9]|[12]\d|3[01])[-/.]?(?:0[1-9]|1[0-2])[-/.]?(?:19|20)?\d\d")
+_DIGITS = frozenset("0123456789")
+UNITS, LEAST_WALK = range(1, 9), 3
+#: A unit that itself repeats a shorter one never costs less than that one, repeated more often.
+SHORTER = {u: [d for d in range(1, u) if u % d == 0] for u in UNITS}
+WALK_BITS, TURN_BITS = math.log2(47), 2.0
+
+
+def _ways() -> dict[str, int]:
+    """Direction of each step from one key to the next: along a row or the alphabet, or down a column, and back."""
+    out: dict[str, int] = {}
+    for line in LINES:
+        way = 1 if len(line) > 4 else 2
+        for a, b in zip(line, line[1:], strict=False):
+            out.setdefault(a + b, way)
+            out.setdefault(b + a, -way)
+    return out
+
+
+WAY = _ways()
+
+
+def least_repeats(unit: int) -> int:
+    return 3 if unit == 1 else 2
+
+
+LEAST = tuple((u, least_repeats(u)) for u in UNITS)
 
 
 def _alphabet_bits(c: str) -> float:
@@ -61,72 +93,138 @@ def _alphabet_bits(c: str) -> float:
     return math.log2(size)
 
 
-def _ends(least: int, most: int) -> Iterator[int]:
-    """Counts of a repeat at which a segment may end; in a very long one, those near its start and its end."""
-    yield from range(least, min(most, MAX_SEGMENT) + 1)
-    yield from range(max(least, MAX_SEGMENT + 1, most - MAX_SEGMENT), most + 1)
+class Dictionary:
+    """Ranked words, with their first letters and lengths for a quick refusal."""
 
+    def __init__(self, words: list[str]) -> None:
+        self.rank: dict[str, int] = {}
+        for w in words:
+            self.rank.setdefault(w, len(self.rank) + 1)
+        ends: dict[str, set[int]] = {}
+        for w in self.rank:
+            ends.setdefault(w[:3], set()).add(len(w))
+        self.lengths = {k: sorted(v) for k, v in ends.items()}
 
-def segment_costs(value: str, i: int) -> list[tuple[int, str, float]]:
-    """(end, kind, bits) of every segment other than brute force that starts at ``i``."""
-    out, n = [], len(value)
-    low = value.lower()
-    plain = low.translate(ALIKE)
-    for j in range(i + 3, min(n, i + MAX_SEGMENT) + 1):
-        part = plain[i:j]
-        if part in RANK:
-            swaps = sum(a != b for a, b in zip(part, low[i:j], strict=True))
-            caps = sum(c.isupper() for c in value[i:j])
-            out.append((j, "word", math.log2(RANK[part] + 1) + swaps + (min(caps, 1) + max(0, min(caps, j - i - caps) - 1))))
-    if value[i].isdigit():
-        for j in range(i + 4, min(n, i + 10) + 1):
-            if DATE.fullmatch(value, i, j):
-                out.append((j, "date", math.log2(130) + (math.log2(366) if j - i >= 6 else 0.0)))
-    j = i + 1
-    while j < n and value[j] == value[i] and j - i < n:
-        j += 1
-    for k in _ends(3, j - i):
-        out.append((i + k, "repeat", _alphabet_bits(value[i]) + math.log2(k)))
-    for unit in range(2, 9):
-        block, k = value[i : i + unit], 1
-        while len(block) == unit and value.startswith(block, i + k * unit):
-            k += 1
-        for k in _ends(2, k):
-            out.append((i + k * unit, "repeat", sum(map(_alphabet_bits, block)) + math.log2(k)))
-    j, turns, way = i + 1, 0, None
-    while j < min(n, i + 200) and low[j - 1] + low[j] in NEXT:
-        step = low[j] > low[j - 1]
-        turns += way is not None and step != way
-        way = step
-        j += 1
-        if j - i >= 3:
-            out.append((j, "walk", math.log2(47) + math.log2(j - i) + 2.0 * turns))
-    return out
 
+def ranked_words(path: str | None = None) -> list[str]:
+    """The password words, then the vocabulary's words of three letters or more that follow a blank, by rank."""
+    if path is None:
+        from meshground import _tokenizer_assets
+
+        path = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
+    more = []
+    with open(path, "rb") as f:
+        for line in f:
+            token = base64.b64decode(line.split()[0])
+            if len(token) > 3 and token[:1] == b" " and token[1:].isalpha() and token.isascii():
+                more.append(token[1:].decode().lower())
+    return WORDS + more
 
-def guess_bits(value: str) -> tuple[float, list[tuple[int, int, str]]]:
+
+PLAIN = Dictionary(WORDS)
+
+
+def word_bits(value: str, low: str, plain: str, i: int, j: int, rank: int) -> float:
+    swaps = sum(a != b for a, b in zip(plain[i:j], low[i:j], strict=True))
+    caps = sum(c.isupper() for c in value[i:j])
+    return math.log2(rank + 1) + swaps + (min(caps, 1) + max(0, min(caps, j - i - caps) - 1))
+
+
+def date_bits(size: int) -> float:
+    return math.log2(130) + (math.log2(366) if size >= 6 else 0.0)
+
+
+def guess_bits(value: str, words: Dictionary = PLAIN) -> tuple[float, list[tuple[int, int, str]]]:
     """Least log2 guesses of a value, with the segments that give it."""
-    n = len(value)
-    best = [0.0] + [math.inf] * n
-    back: list[tuple[int, str]] = [(0, "")] * (n + 1)
+    n, inf = len(value), math.inf
+    if not n:
+        return 0.0, []
+    # lower() may lengthen a character; such a character stays as it is
+    low = value.lower()
+    if len(low) != n:
+        low = "".join(c.lower() if len(c.lower()) == 1 else c for c in value)
+    plain = low.translate(ALIKE)
+    held: dict[str, float] = {}
+    bits = [held[c] if c in held else held.setdefault(c, _alphabet_bits(c)) for c in value]
+    upto = [0.0, *np.cumsum(bits).tolist()]
+    code = np.frombuffer(value.encode("utf-32-le", "surrogatepass"), np.uint32)
+    again: list[list[int]] = []  # for each unit, how many next places equal the place a unit later
+    for u in UNITS:
+        if n <= u:
+            again.append([0] * n)
+            continue
+        stop = np.append(np.flatnonzero(code[:-u] != code[u:]), n - u)
+        at = np.arange(n - u)
+        again.append((stop[np.searchsorted(stop, at)] - at).tolist() + [0] * u)
+    ways = [WAY.get(low[i : i + 2], 0) for i in range(n - 1)] + [0]
+    walk_end, turns = [0] * n, [0] * n  # where the walk that holds a place ends, and turns up to it
+    end = n
+    for i in range(n - 1, -1, -1):
+        if not ways[i]:
+            end = i + 1
+        walk_end[i] = end
+    for i in range(1, n):
+        turns[i] = turns[i - 1] + (ways[i - 1] != 0 and ways[i] != 0 and ways[i] != ways[i - 1])
+    brute, other = [inf] * (n + 1), [0.0] + [inf] * n
+    from_brute, from_other = [False] * (n + 1), [(0, "")] * (n + 1)
+    starts: list[list[list]] = [[[] for _ in range(max(1, u))] for u in range(len(UNITS) + 1)]  # unbeaten starts of walks, and of repeats by unit and place
+
+    def offer(j: int, cost: float, i: int, kind: str) -> None:
+        if cost < other[j]:
+            other[j], from_other[j] = cost, (i, kind)
+
     for i in range(n):
-        base = best[i]
-        joined = back[i][1] == "brute"
-        brute = base + _alphabet_bits(value[i]) + (0.0 if joined else SEGMENT_BITS)
-        if brute < best[i + 1]:
-            best[i + 1], back[i + 1] = brute, (i, "brute")
-        for j, kind, bits in segment_costs(value, i):
-            if base + bits + SEGMENT_BITS < best[j]:
-                best[j], back[j] = base + bits + SEGMENT_BITS, (i, kind)
-    parts, at = [], n
+        best = min(brute[i], other[i])
+        go_on, anew = brute[i] + bits[i], other[i] + bits[i] + SEGMENT_BITS
+        brute[i + 1], from_brute[i + 1] = (go_on, True) if go_on <= anew else (anew, False)
+        base = best + SEGMENT_BITS
+        for size in words.lengths.get(plain[i : i + 3], ()):
+            rank = words.rank.get(plain[i : i + size]) if i + size <= n else None
+            if rank:
+                offer(i + size, base + word_bits(value, low, plain, i, i + size, rank), i, "word")
+        if value[i] in _DIGITS:
+            for j in range(i + 4, min(n, i + 10) + 1):
+                if DATE.fullmatch(value, i, j):
+                    offer(j, base + date_bits(j - i), i, "date")
+        for u, least in LEAST:
+            same = again[u - 1][i]
+            if same < u * (least - 1) or any(again[d - 1][i] >= u - d for d in SHORTER[u]):
+                continue
+            rivals = starts[u][i % u]
+            if rivals and rivals[0][1] != i + same:  # another run
+                rivals.clear()
+            here = best + math.log2(least)
+            if any(f + math.log2((i - a) // u + least) <= here for a, _, f in rivals):
+                continue
+            rivals.append((i, i + same, best))
+            unit = base + upto[i + u] - upto[i]
+            for k in range(least, same // u + 2):
+                offer(i + k * u, unit + math.log2(k), i, "repeat")
+        stop = walk_end[i]
+        if stop - i >= LEAST_WALK:
+            rivals = starts[0][0]
+            if rivals and rivals[0][1] != stop:
+                rivals.clear()
+            here = best - TURN_BITS * turns[i]
+            if any(f + math.log2(i + LEAST_WALK - a) <= here + math.log2(LEAST_WALK) for a, _, f in rivals):
+                continue
+            rivals.append((i, stop, here))
+            for j in range(i + LEAST_WALK, stop + 1):
+                offer(j, base + WALK_BITS + math.log2(j - i) + TURN_BITS * (turns[j - 2] - turns[i]), i, "walk")
+    parts: list[tuple[int, int, str]] = []
+    at, in_brute = n, brute[n] < other[n]
     while at:
-        i, kind = back[at]
-        if parts and kind == "brute" and parts[-1][2] == "brute":
-            parts[-1] = (i, parts[-1][1], "brute")
+        if in_brute:
+            first = at
+            while from_brute[first]:
+                first -= 1
+            parts.append((first - 1, at, "brute"))
+            at, in_brute = first - 1, False
         else:
+            i, kind = from_other[at]
             parts.append((i, at, kind))
-        at = i
-    return best[n], parts[::-1]
+            at, in_brute = i, brute[i] < other[i]
+    return min(brute[n], other[n]), parts[::-1]
 
 
 def base_spans(text: str, low: str) -> list[tuple[int, int, int]]:
@@ -140,7 +238,7 @@ def base_spans(text: str, low: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
-def guessed_spans(text: str, low: str, min_bits: float = MIN_BITS) -> list[tuple[int, int, int, float]]:
+def guessed_spans(text: str, low: str, min_bits: float = MIN_BITS, words: Dictionary = PLAIN) -> list[tuple[int, int, int, float]]:
     """(start, kind, end, bits) of values in credential contexts that are hard to guess."""
     if not any(w in low for w in CONTEXT_WORDS):
         return []
@@ -149,7 +247,7 @@ def guessed_spans(text: str, low: str, min_bits: float = MIN_BITS) -> list[tuple
     while m := CONTEXT.search(text, at):
         at, value = m.start(1), m.group(1).rstrip(".)")  # a value may itself be a context word
         if len(value) >= 6 and m.start(1) >= upto:
-            bits, _ = guess_bits(value)
+            bits, _ = guess_bits(value, words)
             if bits >= min_bits:
                 upto = m.start(1) + len(value)
                 out.append((m.start(1), 3, upto, bits))
@@ -163,14 +261,20 @@ def show(spans: list[tuple[int, int, int]]) -> str:
 SCHEMA = "doc_id long, n_assign long, n_access long, n_hex long, n_guess long, base_sha256 string, spans string, max_guess_bits double"
 
 
-def scanned(docs: DataFrame, min_bits: float = MIN_BITS, text: str = "text") -> DataFrame:
-    """One row per document: counts, the digest of the base spans, all spans, the costliest guess."""
+def scanned(docs: DataFrame, min_bits: float = MIN_BITS, text: str = "text", words_path: str | None = None) -> DataFrame:
+    """One row per document: counts, the digest of the base spans, all spans, the costliest guess.
+
+    ``words_path`` names the rank file whose words are known (read by the driver; at most a vocabulary).
+    """
+    shared = docs.sparkSession.sparkContext.broadcast(ranked_words(words_path))
 
     def make():
+        words = Dictionary(shared.value)
+
         def one(t: str) -> tuple:
             low = t.lower()
             base = base_spans(t, low)
-            more = guessed_spans(t, low, min_bits)
+            more = guessed_spans(t, low, min_bits, words)
             kinds = [k for _, k, _ in base]
             every = sorted(base + [(a, k, b) for a, k, b, _ in more])
             return (
