@@ -99,12 +99,12 @@ def repeated_words(words: Column) -> Column:
 
 def measured(docs: DataFrame, text: str = "text", repeat: bool = True) -> DataFrame:
     """``docs`` with one column per measure."""
-    clash = [c for c in docs.columns if c.startswith("_q_")]
-    base = docs.drop(*clash)
     t = F.coalesce(F.col(f"`{text}`"), F.lit(""))
-    base = base.withColumn("_q_t", t)
+    names = docs.columns
+    base = docs.select(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)], t.alias("_q_t"))
     base = base.withColumn("_q_w", F.array_remove(F.split("_q_t", SEPARATORS), ""))
     base = base.withColumn("_q_l", F.filter(F.split("_q_t", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")))
+    base = base.withColumn("_q_d", F.size("_q_l") - F.size(F.array_distinct("_q_l")))
     n, lines = F.size("_q_w"), F.size("_q_l")
     share = lambda a, b: F.when(b > 0, a / b).otherwise(F.lit(0.0))
     count = lambda items, test: F.size(F.filter(items, test))
@@ -116,18 +116,19 @@ def measured(docs: DataFrame, text: str = "text", repeat: bool = True) -> DataFr
             "n_words": n.cast("long"),
             "word_chars": chars.cast("long"),
             "n_symbols": symbols.cast("long"),
-            "n_dup_lines": (lines - F.size(F.array_distinct("_q_l"))).cast("long"),
+            "n_dup_lines": F.col("_q_d").cast("long"),
             "n_repeat_words": (repeated_words(F.col("_q_w")) if repeat else F.lit(0)).cast("long"),
             "mean_word_length": share(chars, n),
             "symbols_per_word": share(symbols, n),
-            "dup_line_ratio": share(lines - F.size(F.array_distinct("_q_l")), lines),
+            "dup_line_ratio": share(F.col("_q_d"), lines),
             "letter_ratio": share(F.length(F.regexp_replace("_q_t", r"[^\p{L}]+", "")), chars),
             "stop_word_ratio": share(count("_q_w", lambda w: F.lower(w).isin(*wanted)), n),
             "bullet_line_ratio": share(count("_q_l", lambda x: x.rlike(r"^\s*[-*•]")), lines),
             "ellipsis_line_ratio": share(count("_q_l", lambda x: x.rlike(r"(\.\.\.|…)\s*$")), lines),
         }
     )
-    return out.drop("_q_t", "_q_w", "_q_l")
+    made = [c for c in out.columns[len(names) :] if not c.startswith("_q_")]
+    return out.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(names) if c.lower() not in made], *made)
 
 
 def judged(docs: DataFrame, text: str = "text", rules: tuple[Rule, ...] = RULES) -> DataFrame:
@@ -155,8 +156,12 @@ COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
 
 def kept_documents(docs: DataFrame) -> DataFrame:
-    """The rows that pass, with the columns they came with."""
+    """The rows that pass, with the columns they came with.
+
+    The partition number beside the verdict keeps the filter above the projections; pushed below
+    them it would work out every measure again wherever a rule names it.
+    """
     names = list(docs.columns)
     safe = docs.select([F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)])
-    keep = judged(safe, f"c{names.index('text')}").where("kept")
-    return keep.select([F.col(f"c{i}").alias(c) for i, c in enumerate(names)])
+    marked = judged(safe, f"c{names.index('text')}").withColumn("at", F.spark_partition_id())
+    return marked.where(F.col("kept") & (F.col("at") >= 0)).select([F.col(f"c{i}").alias(c) for i, c in enumerate(names)])
