@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from meshground.llm import bytewords as bw
-from meshground.llm.arrow import over_texts
+from meshground.llm.arrow import free_name, over_texts
 from meshground.plans.staging import dispose, staged
 
 MIN_CHARS = 24
@@ -139,8 +139,11 @@ def removed_lines(docs: DataFrame, text: str = "text", every: bool = False) -> D
     return decided.where(~first | F.col("near")).select("doc_id", "place", F.coalesce(F.col("near") & first, F.lit(False)).alias("near")).distinct()
 
 
-def deduplicated(docs: DataFrame, text: str = "text", drop_emptied: bool = False, every: bool = False) -> DataFrame:
-    """``docs`` with the rewritten text and ``n_lines``, ``n_equal_removed``, ``n_near_removed``."""
+def deduplicated(docs: DataFrame, text: str = "text", drop_emptied: bool = False, every: bool = False, counts: bool = True) -> DataFrame:
+    """``docs`` with the rewritten text and, with ``counts``, ``n_lines``, ``n_equal_removed``, ``n_near_removed``.
+
+    A count whose name ``docs`` has already takes the name with underscores after it.
+    """
     names = list(docs.columns)
     safe = docs.select([F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)])
     key, t = f"c{names.index('doc_id')}", f"c{names.index(text)}"
@@ -165,6 +168,8 @@ def deduplicated(docs: DataFrame, text: str = "text", drop_emptied: bool = False
     if drop_emptied:
         out = out.where(F.col("_gone").isNull() | F.col("_new").rlike(HAS_WORD))
     keep = [F.col("_new").alias(c) if c == text else F.col(f"c{i}").alias(c) for i, c in enumerate(names)]
+    if not counts:
+        return out.select(*keep)
     return out.select(
-        *keep, F.col("_n").alias("n_lines"), F.coalesce("_equal", F.lit(0)).cast("long").alias("n_equal_removed"), F.coalesce("_near", F.lit(0)).cast("long").alias("n_near_removed")
+        *keep, F.col("_n").alias(free_name(docs, "n_lines")), F.coalesce("_equal", F.lit(0)).cast("long").alias(free_name(docs, "n_equal_removed")), F.coalesce("_near", F.lit(0)).cast("long").alias(free_name(docs, "n_near_removed"))
     )
