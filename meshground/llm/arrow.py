@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -12,8 +14,8 @@ from pyspark.sql.types import StructType
 
 from meshground.plans.shipping import ship
 
-CHUNK_BYTES = 4 << 20
-BATCH_ROWS = 2000
+CHUNK_BYTES = 2 << 20
+BATCH_ROWS = 1000
 
 
 def free_name(df: DataFrame, base: str) -> str:
@@ -54,6 +56,13 @@ def small_batches(spark: SparkSession) -> None:
         spark.conf.set(name, str(BATCH_ROWS))
 
 
+def release() -> None:
+    """What a task's arrays held goes back to the system; workers live on between tasks."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def over_texts(docs: DataFrame, make: Callable[[], Callable], schema: str | StructType, limit: int = CHUNK_BYTES) -> DataFrame:
     """``make()`` once a task gives a function from a record batch to a dict of columns or None."""
     ship(docs.sparkSession)
@@ -72,5 +81,6 @@ def over_texts(docs: DataFrame, make: Callable[[], Callable], schema: str | Stru
                 yield pa.RecordBatch.from_arrays(
                     [made[f.name].cast(f.type) if isinstance(made[f.name], pa.Array) else pa.array(made[f.name], f.type) for f in shape], schema=shape
                 )
+        release()
 
     return docs.mapInArrow(run, probe)

@@ -23,8 +23,8 @@ from pyspark.sql import DataFrame
 
 from meshground.llm.arrow import over_texts, texts_of
 
-CACHE_ENTRIES = 250_000
-CHUNK = 2 << 20
+CACHE_ENTRIES = 100_000
+CHUNK = 1 << 20
 LONG = 48
 _NONE = np.int64(-1)
 
