@@ -20,8 +20,7 @@ def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeated lines go; so do documents of which no word is left."""
-    names = docs.columns
-    return line_dedup.deduplicated(docs, drop_emptied=True, every=True).select(*[f"`{c}`" for c in names])
+    return line_dedup.deduplicated(docs, drop_emptied=True, every=True, counts=False)
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -41,7 +40,7 @@ def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("quality_rules", rules), ("line_dedup", lines), ("near_dedup", near), ("decontamination", clean), ("byte_bpe", tokens)]
 
-#: Line and near-duplicate decisions are not said in SQL; tests hold run() against a brute-force version.
+#: Line and near-duplicate decisions are not said in SQL; a test holds run() against a brute-force version.
 ORACLE_SQL = None
 
 
