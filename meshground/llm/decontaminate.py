@@ -1,24 +1,30 @@
 """Benchmark decontamination by template windows.
 
-A text becomes a row of template tokens: numbers, names (capitalised words that do not open a
-sentence) and units (a listed unit right after a number) are typed placeholders, all else is the
-lower-cased word.  Every window of ``WINDOW`` tokens is hashed and looked up among the windows of
-the benchmark; an item shorter than a window is one window of its own length.  Windows that
-agree on one diagonal (place in the document minus place in the item) form an alignment, and an
-alignment counts only while its slots are consistent: the same benchmark value always meets the
-same value of the document and the other way round.  So a question with other numbers or names
-is found, and a chance run of placeholders is not.
-
-A document is contaminated when consistent alignments of one item cover at least ``COVER`` of the
-item's tokens, or ``RUN`` tokens in one piece.
+A text becomes a row of template tokens: numbers, names (capitalised words, wherever they stand, but
+for listed function words) and units (a listed unit right after a number) are typed placeholders,
+all else is the lower-cased word.  Every window of ``WINDOW`` tokens is hashed and looked up among
+the windows of the benchmark; an item shorter than a window is one window of its own length.  A
+window with fewer than ``FIXED`` plain words says too little as a template, so on both sides it is
+hashed by what stands in its places: numbers and names must then be the same.
+
+Template windows that agree on one diagonal (place in the document minus place in the item) and
+follow each other without a gap form an alignment while their slots are consistent: the same
+benchmark value always meets the same value of the document and the other way round.  A clash ends
+the alignment.  From the longest on, alignments are taken as long as they fit one mapping of slots for
+the document and the item; only their tokens count as covered, besides those of equal literal windows.
+So a question with other numbers or names is found, and a chance run of placeholders is not.
+
+A document is contaminated when at least ``COVER`` of an item's tokens are covered, or ``RUN`` in one
+piece.
 
 Size: benchmark windows are sent out in blocks of at most ``BLOCK_WINDOWS`` (8 bytes each, sorted);
 a larger benchmark takes more passes over the documents.  Documents are never shuffled whole; only
 the few hits are.  Hits on one item are joined and reduced per document, so an item that a third of
-the documents hold is no hot key.
+the documents hold is no hot key; literal windows count once a document, however often it repeats them.
 
-Cases: null and empty texts and items match nothing; repeated items match under each id; repeated
-documents are judged alike; an empty benchmark leaves all clean; an empty table gives no rows.
+Cases: null and empty texts and items match nothing; a row without doc_id or an item without item_id
+matches nothing; repeated items match under each id; repeated documents are judged alike; an empty
+benchmark leaves all clean; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -44,18 +50,52 @@ UNITS = (
     "dollars euros cents usd eur hz khz mhz ghz kb mb gb tb w kw v"
 ).split()
 
+# Function words and question words that stay words where a capital begins them.
+OPENERS = (
+    "a an the this that these those there here it he she we you they i is are was were do does did have has had can could will would should may "
+    "if when while after before since because although though so but and or not no in on at of to from by for with as about into over under "
+    "what which who whom whose where why how each every all some any both one two three let find given suppose calculate compute determine "
+    "der die das den dem des ein eine einen einem einer und oder aber wenn als wie was wer wo wann warum welche welcher ist sind war in im am an auf mit von zu für bei nach "
+    "le la les un une des du de et ou mais si quand comme que qui quoi où pourquoi quel quelle est sont dans sur avec pour par en au aux ce cette il elle "
+    "el los las una unos y o pero cuando como qué quién dónde por para con es son se su al del lo"
+).split()
+
 U = np.uint64
 NUMBER, NAME, UNIT = U(0x11), U(0x22), U(0x33)
 _LETTER = np.zeros(256, bool)
 _LETTER[48:58] = _LETTER[65:91] = _LETTER[97:123] = _LETTER[128:] = True
 _DIGIT = np.zeros(256, bool)
 _DIGIT[48:58] = True
-_STOP = np.zeros(256, bool)
-_STOP[[ord(c) for c in ".!?\n:|"]] = True
+
+
+def _two_byte_tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """For characters of two bytes: whether a capital, whether small, and the small form."""
+    up, down, small = np.zeros(0x800, bool), np.zeros(0x800, bool), np.arange(0x800)
+    for i in range(0x80, 0x800):
+        low = chr(i).lower()
+        up[i], down[i] = chr(i).isupper(), chr(i).islower()
+        if len(low) == 1 and 0x80 <= ord(low) < 0x800:
+            small[i] = ord(low)
+    return up, down, small
+
+
+_UP, _DOWN, _SMALL = _two_byte_tables()
+
+
+def lowered(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """UTF-8 bytes in small letters (ASCII and characters of two bytes), and code points at two-byte leads, else 0."""
+    low = bw.LOWER[raw]
+    wide = np.zeros(len(raw), np.int64)
+    at = np.flatnonzero((raw[:-1] >= 0xC2) & (raw[:-1] <= 0xDF))
+    if len(at):
+        wide[at] = ((raw[at] & 31).astype(np.int64) << 6) | (raw[at + 1] & 63)
+        small = _SMALL[wide[at]]
+        low[at], low[at + 1] = 0xC0 | (small >> 6), 0x80 | (small & 63)
+    return low, wide
 
 
 class Tokens:
-    """Template tokens of many texts: hash, kind (0 fixed), byte span, and each text's first token."""
+    """Template tokens of many texts: hash, kind (0 fixed), literal value, byte span, and each text's first token."""
 
     def __init__(self, raw: np.ndarray, offs: np.ndarray) -> None:
         n = len(raw)
@@ -66,41 +106,47 @@ class Tokens:
             inner[1:-1] = ((raw[1:-1] == 46) | (raw[1:-1] == 44)) & digit[:-2] & digit[2:]
             word = word | inner
         self.starts, self.ends, self.first = bw.spans(word, offs)
-        low = bw.LOWER[raw]
-        if n > 1:  # two-byte capitals of Latin-1
-            second = (raw[:-1] == 0xC3) & (raw[1:] >= 0x80) & (raw[1:] <= 0x9E)
-            low[1:][second] += 32
         m = len(self.starts)
         self.kind = np.zeros(m, np.uint8)
         if m == 0:
-            self.hash = np.zeros(0, U)
+            self.hash = self.value = np.zeros(0, U)
             return
-        h = bw.word_hash(low, self.starts, self.ends)
+        low, wide = lowered(raw)
+        self.value = h = bw.word_hash(low, self.starts, self.ends)
         some = np.concatenate([[0], np.cumsum(_DIGIT[raw] | (raw == 46) | (raw == 44))])
         number = (some[self.ends] - some[self.starts]) == self.ends - self.starts
         lead = raw[self.starts]
-        after = raw[np.minimum(self.starts + 1, n - 1)]
-        wide = lead == 0xC3
-        capital = ((lead >= 65) & (lead <= 90)) | (wide & (after >= 0x80) & (after <= 0x9E))
-        at = self.starts + 1 + wide
-        then = raw[np.minimum(at, n - 1)]
-        small = ((then >= 97) & (then <= 122)) | ((then == 0xC3) & (raw[np.minimum(at + 1, n - 1)] >= 0xA0))
+        two = wide[self.starts]
+        capital = ((lead >= 65) & (lead <= 90)) | _UP[two]
+        at = self.starts + 1 + (two > 0)
+        then = np.minimum(at, n - 1)
+        small = ((raw[then] >= 97) & (raw[then] <= 122)) | _DOWN[wide[then]]
         capital &= small & (at < self.ends)  # a word all in capitals is written loud, not a name
-        stops = np.concatenate([[0], np.cumsum(_STOP[raw])])
-        opens = np.ones(m, bool)
-        opens[1:] = stops[self.starts[1:]] > stops[self.ends[:-1]]
-        opens[self.first[:-1][self.first[:-1] < m]] = True
+        capital[np.flatnonzero(capital)[np.isin(h[capital], OPENER_HASHES)]] = False
         unit = np.zeros(m, bool)
         follows = np.zeros(m, bool)
         follows[1:] = number[:-1]
         follows[self.first[:-1][self.first[:-1] < m]] = False
         at = np.flatnonzero(follows)
         unit[at] = np.isin(h[at], UNIT_HASHES)
-        self.kind[capital & ~opens] = 2
+        self.kind[capital] = 2
         self.kind[number] = 1
         self.kind[unit] = 3
         self.hash = np.where(self.kind == 0, h, np.array([0, NUMBER, NAME, UNIT], U)[self.kind])
 
+    def windows(self, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(key, first token, literal) of the windows of ``k`` tokens that lie in one text."""
+        sizes = np.diff(self.first)
+        owner = np.repeat(np.arange(len(sizes)), sizes)
+        n = len(owner) - k + 1
+        if n <= 0:
+            return np.zeros(0, U), np.zeros(0, np.int64), np.zeros(0, bool)
+        at = np.flatnonzero(owner[:n] == owner[k - 1 :])
+        plain = np.concatenate([[0], np.cumsum(self.kind == 0)])
+        literal = (plain[at + k] - plain[at]) < FIXED
+        key = np.where(literal, bw.windows(self.value, k, 6)[at], bw.windows(self.hash, k, 5)[at])
+        return key ^ U(0 if k == WINDOW else k), at, literal
+
 
 def _hash_words(words: list[str]) -> np.ndarray:
     raw, offs = bw.buffers(pa.array(words, pa.string()))
@@ -108,69 +154,44 @@ def _hash_words(words: list[str]) -> np.ndarray:
 
 
 UNIT_HASHES = np.sort(_hash_words(UNITS))
-
-
-def window_hashes(tok: Tokens, k: int = WINDOW) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, first token, length) of all windows within texts; short texts give one of their own length."""
-    sizes = np.diff(tok.first)
-    full = bw.windows(tok.hash, k, 5)
-    owner = np.repeat(np.arange(len(sizes)), sizes)
-    at = np.arange(len(full))
-    if len(full):
-        at = at[owner[at] == owner[at + k - 1]]
-    hs, ps, ls = [full[at]], [at], [np.full(len(at), k)]
-    for t in np.flatnonzero((sizes > 0) & (sizes < k)).tolist():
-        n, a = int(sizes[t]), int(tok.first[t])
-        hs.append(bw.windows(tok.hash[a : a + n], n, 5) ^ U(n))
-        ps.append(np.array([a]))
-        ls.append(np.array([n]))
-    return np.concatenate(hs), np.concatenate(ps), np.concatenate(ls)
-
-
-def _all_lengths(tok: Tokens, lengths: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Windows of the usual length and of each short item's length."""
-    sizes = np.diff(tok.first)
-    owner = np.repeat(np.arange(len(sizes)), sizes)
-    hs, ps, ls = [], [], []
-    for k in lengths:
-        h = bw.windows(tok.hash, k, 5)
-        at = np.arange(len(h))
-        if len(h):
-            at = at[owner[at] == owner[at + k - 1]]
-        hs.append(h[at] if k == WINDOW else h[at] ^ U(k))
-        ps.append(at)
-        ls.append(np.full(len(at), k))
-    return np.concatenate(hs), np.concatenate(ps), np.concatenate(ls)
+OPENER_HASHES = np.sort(_hash_words(sorted(set(OPENERS))))
 
 
 def benchmark_windows(bench: DataFrame, text: str = "text", item: str = "item_id") -> DataFrame:
-    """(item_id, h, place, size, n_tokens, kinds and values of the window's tokens)."""
-    rows = bench.select(F.col(f"`{item}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("text"))
+    """(item_id, h, places, size, n_tokens, kinds and values); a literal window has all its places and no kinds."""
+    rows = bench.where(F.col(f"`{item}`").isNotNull()).select(F.col(f"`{item}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("text"))
 
     def make():
         def work(batch: pa.RecordBatch) -> dict | None:
             raw, offs = bw.buffers(batch.column("text"))
             tok = Tokens(raw, offs)
-            h, p, n = window_hashes(tok)
-            if not len(h):
-                return None
-            owner = np.searchsorted(tok.first, p, "right") - 1
-            ids = np.array(batch.column("doc_id").to_pylist(), object)
-            values = _values(tok, raw)
-            return {
-                "item_id": ids[owner].tolist(), "h": h.view(np.int64), "place": p - tok.first[owner], "size": n, "n_tokens": np.diff(tok.first)[owner],
-                "kinds": [tok.kind[a : a + k].tolist() for a, k in zip(p, n, strict=True)],
-                "vals": [values[a : a + k].tolist() for a, k in zip(p, n, strict=True)],
-            }
+            sizes, ids = np.diff(tok.first), batch.column("doc_id").to_pylist()
+            out: dict[str, list] = {c: [] for c in ("item_id", "h", "places", "size", "n_tokens", "kinds", "vals")}
+
+            def row(t: int, h: int, places: list[int], k: int, kinds: list[int], vals: list[int]) -> None:
+                for c, x in zip(out, (ids[t], h, places, k, int(sizes[t]), kinds, vals), strict=True):
+                    out[c].append(x)
+
+            value = tok.value.view(np.int64)
+            for k in sorted({WINDOW, *np.unique(sizes[(sizes > 0) & (sizes < WINDOW)]).tolist()}):
+                h, at, literal = tok.windows(k)
+                owner = np.searchsorted(tok.first, at, "right") - 1
+                mine = np.ones(len(at), bool) if k == WINDOW else sizes[owner] == k
+                place, h = at - tok.first[owner], h.view(np.int64)
+                same: dict[tuple[int, int], list[int]] = defaultdict(list)
+                for i in np.flatnonzero(mine).tolist():
+                    t, a = int(owner[i]), int(at[i])
+                    if literal[i]:
+                        same[t, int(h[i])].append(int(place[i]))
+                    else:
+                        row(t, int(h[i]), [int(place[i])], k, tok.kind[a : a + k].tolist(), value[a : a + k].tolist())
+                for (t, key), places in same.items():
+                    row(t, key, places, k, [], [])
+            return out if out["h"] else None
 
         return work
 
-    return over_texts(rows, make, "item_id long, h long, place long, size int, n_tokens long, kinds array<int>, vals array<long>")
-
-
-def _values(tok: Tokens, raw: np.ndarray) -> np.ndarray:
-    """A hash of what stands in each token's place, placeholders included."""
-    return bw.word_hash(bw.LOWER[raw], tok.starts, tok.ends).view(np.int64)
+    return over_texts(rows, make, "item_id long, h long, places array<int>, size int, n_tokens long, kinds array<int>, vals array<long>")
 
 
 class Slots:
@@ -192,31 +213,51 @@ class Slots:
         self.back |= back
         return True
 
+    def pairs(self) -> list[tuple[int, int, int]]:
+        return [(kind, a, b) for (kind, a), b in self.there.items()]
+
 
-def consistent_cover(hits: list[tuple[int, int, int, list[int], list[int], list[int]]]) -> tuple[int, int]:
+Hit = tuple[int, list[int], int, list[int], list[int], list[int]]
+
+
+def consistent_cover(hits: list[Hit]) -> tuple[int, int]:
     """Tokens of the item covered, and the longest piece, over one (document, item)'s window hits.
 
-    A hit is (diagonal, place in item, size, kinds, item values, document values).
+    A hit is (place in the document, places in the item, size, kinds, item values, document values).
     """
     lanes: dict[int, list] = defaultdict(list)
-    for d, place, size, kinds, mine, theirs in hits:
-        if sum(k == 0 for k in kinds) >= min(FIXED, size):
-            lanes[d].append((place, size, [(k, a, b) for k, a, b in zip(kinds, mine, theirs, strict=True) if k]))
-    covered: set[int] = set()
-    longest = 0
+    alike: set[int] = set()
+    for at, places, size, kinds, mine, theirs in hits:
+        if not kinds:
+            alike.update(i for p in places for i in range(p, p + size))
+        else:
+            lanes[at - places[0]].append((places[0], size, [(k, a, b) for k, a, b in zip(kinds, mine, theirs, strict=True) if k]))
+    runs: list[tuple[int, int, Slots]] = []  # first token, end, slots
     for lane in lanes.values():
-        slots, run, last = Slots(), 0, None
-        for place, size, pairs in sorted(lane, key=lambda x: x[0]):
-            if last is not None and place > last:
-                slots, run, last = Slots(), 0, None
-            if not slots.takes(pairs):
-                slots, run, last = Slots(), 0, None
+        lane.sort(key=lambda x: x[0])
+        first = last = -1
+        slots = Slots()
+        for place, size, pairs in lane:
+            if first >= 0 and (place > last or not slots.takes(pairs)):
+                runs.append((first, last, slots))
+                first = -1
+            if first < 0:
+                slots = Slots()
                 if not slots.takes(pairs):
                     continue
-            run = run + (place + size - last) if last is not None else size
+                first = place
             last = place + size
-            covered.update(range(place, place + size))
-            longest = max(longest, run)
+        if first >= 0:
+            runs.append((first, last, slots))
+    covered, every = set(alike), Slots()
+    for first, last, slots in sorted(runs, key=lambda r: (r[0] - r[1], r[0])):
+        if every.takes(slots.pairs()):
+            covered.update(range(first, last))
+    longest = max((b - a for a, b, _ in runs), default=0)
+    piece = 0
+    for i in sorted(alike):
+        piece = piece + 1 if i - 1 in alike else 1
+        longest = max(longest, piece)
     return len(covered), longest
 
 
@@ -228,24 +269,31 @@ def _hits(docs: DataFrame, table: np.ndarray, lengths: list[int], text: str) ->
         def work(batch: pa.RecordBatch) -> dict | None:
             raw, offs = bw.buffers(batch.column("text"))
             tok = Tokens(raw, offs)
-            h, p, n = _all_lengths(tok, lengths)
-            known = shared.value
-            at = np.minimum(np.searchsorted(known, h), len(known) - 1)
-            hit = np.flatnonzero(known[at] == h)
-            if not len(hit):
-                return None
-            h, p, n = h[hit], p[hit], n[hit]
-            owner = np.searchsorted(tok.first, p, "right") - 1
-            ids = np.array(batch.column("doc_id").to_pylist(), object)
-            values = _values(tok, raw)
-            return {
-                "doc_id": ids[owner].tolist(), "h": h.view(np.int64), "at": p - tok.first[owner], "dsize": n,
-                "dvals": [values[a : a + k].tolist() for a, k in zip(p, n, strict=True)],
-            }
+            known, ids = shared.value, np.array(batch.column("doc_id").to_pylist(), object)
+            value = tok.value.view(np.int64)
+            out: dict[str, list] = {c: [] for c in ("doc_id", "h", "at", "dsize", "dvals")}
+            for k in lengths:
+                h, at, literal = tok.windows(k)
+                if not len(h):
+                    continue
+                near = np.minimum(np.searchsorted(known, h), len(known) - 1)
+                hit = np.flatnonzero(known[near] == h)
+                owner = np.searchsorted(tok.first, at[hit], "right") - 1
+                once = np.ones(len(hit), bool)
+                some = np.flatnonzero(literal[hit])
+                if len(some):  # a literal window once a document
+                    _, lead = np.unique(np.stack([owner[some].astype(U), h[hit[some]]]), axis=1, return_index=True)
+                    once[some] = False
+                    once[some[lead]] = True
+                for i, t in zip(hit[once].tolist(), owner[once].tolist(), strict=True):
+                    a = int(at[i])
+                    for c, x in zip(out, (ids[t], int(h[i].view(np.int64)), a - int(tok.first[t]), k, [] if literal[i] else value[a : a + k].tolist()), strict=True):
+                        out[c].append(x)
+            return out if out["h"] else None
 
         return work
 
-    return over_texts(texts_of(docs, text), make, "doc_id long, h long, at long, dsize int, dvals array<long>")
+    return over_texts(texts_of(docs.where("doc_id is not null"), text), make, "doc_id long, h long, at long, dsize int, dvals array<long>")
 
 
 def matches(docs: DataFrame, bench: DataFrame, text: str = "text", item: str = "item_id") -> DataFrame:
@@ -262,14 +310,15 @@ def matches(docs: DataFrame, bench: DataFrame, text: str = "text", item: str = "
         part = _hits(docs, table, lengths, text).join(mine, "h")
         found = part if found is None else found.unionByName(part)
     hits = found.where("dsize = size").select(
-        "doc_id", "item_id", "n_tokens", F.struct((F.col("at") - F.col("place")).alias("d"), "place", "size", "kinds", "vals", "dvals").alias("hit")
+        "doc_id", "item_id", "n_tokens", F.struct("at", "places", "size", "kinds", "vals", "dvals").alias("hit")
     )
+
     def judge(frames):
         import pandas as pd
 
         out = []
         for (doc, it), g in pd.concat(list(frames)).groupby(["doc_id", "item_id"], sort=False):
-            cover, longest = consistent_cover([(x["d"], x["place"], x["size"], list(x["kinds"]), list(x["vals"]), list(x["dvals"])) for x in g["hit"]])
+            cover, longest = consistent_cover([(x["at"], list(x["places"]), x["size"], list(x["kinds"]), list(x["vals"]), list(x["dvals"])) for x in g["hit"]])
             if cover:
                 out.append((doc, it, cover, longest, int(g["n_tokens"].iloc[0])))
         return out
