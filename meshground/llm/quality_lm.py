@@ -20,8 +20,9 @@ A trusted document is scored as though its own counts were taken out of the pair
 counts (the shares below stay as they are); otherwise it would know all its own pairs and thresholds
 would be those of texts learnt by heart.
 
-Size: work goes through ``SLICES`` slices of the first token's hash, one after another, each counting,
-modelling and scoring its share, so that the disk in use is a fixed part of the input at every size.
+Size: work goes through ``SLICES`` slices of the first token's hash, one after another: all are counted, then
+each is modelled and scored and its rows are deleted, so that the disk in use is a fixed part of the input
+at every size.
 The ``FREQUENT`` commonest rows of the model (a fixed number) are sent to the scanning tasks and added
 up there, so the hottest keys never reach the join.  Trusted texts are found by a semi-join.
 
@@ -50,7 +51,7 @@ from meshground.plans.staging import dispose, staged
 
 U = np.uint64
 QUANTILE, SLACK = 0.99, 1.25
-SLICES, FREQUENT = 6, 1 << 18
+SLICES, FREQUENT, SPREAD = 6, 1 << 21, 4
 BEGIN, END = U(0x5B1D0F2E6A3C9871), U(0x2C7E94B05D18F36B)
 FEW_LANGUAGES = 10_000
 
@@ -122,7 +123,10 @@ def pair_counts(texts: DataFrame, part: int, slices: int) -> DataFrame:
 
         return work
 
-    return over_texts(texts, make, "c long, x long, n long").groupBy("c", "x").agg(F.sum("n").alias("n"))
+    # rows of one first token lie together, which packs them well; a hot token is spread over some tasks
+    rows = over_texts(texts, make, "c long, x long, n long").withColumn("s", F.pmod("x", F.lit(SPREAD)))
+    counted = rows.repartition("c", "s").groupBy("c", "s", "x").agg(F.sum("n").alias("n"))
+    return counted.sortWithinPartitions("c").select("c", "x", "n")
 
 
 def discounts(n1: int, n2: int, n3: int, n4: int) -> tuple[float, float, float]:
@@ -143,40 +147,39 @@ def _counts_of_counts(c: Column) -> list[Column]:
 
 
 class Words:
-    """Probabilities of single tokens, from how many distinct pairs end in each, and the pairs' discounts."""
+    """Pairs by slices, their discounts, and probabilities of single tokens from how many distinct pairs end in each."""
 
     def __init__(self, texts: DataFrame, slices: int) -> None:
         ends, seen = [], np.zeros(4, np.int64)
+        self.pairs: list[DataFrame] = []
         for part in range(slices):
             pairs = staged(pair_counts(texts, part, slices), "pairs")
             row = pairs.agg(*_counts_of_counts(F.col("n"))).first()
             seen += np.array([row[f"n{i}"] or 0 for i in (1, 2, 3, 4)])
             ends.append(staged(pairs.groupBy("x").agg(F.count(F.lit(1)).alias("k")), "ends"))
-            dispose(pairs)
+            self.pairs.append(pairs)
         self.cuts = discounts(*seen.tolist())
-        kinds = staged(reduce(DataFrame.unionByName, ends).groupBy("x").agg(F.sum("k").alias("k")), "words")
+        self.kinds = staged(reduce(DataFrame.unionByName, ends).groupBy("x").agg(F.sum("k").alias("k")), "words")
         dispose(*ends)
-        row = kinds.agg(*_counts_of_counts(F.col("k")), F.sum("k").alias("pairs"), F.count(F.lit(1)).alias("words")).first()
+        row = self.kinds.agg(*_counts_of_counts(F.col("k")), F.sum("k").alias("pairs"), F.count(F.lit(1)).alias("words")).first()
         d = discounts(*[row[f"n{i}"] or 0 for i in (1, 2, 3, 4)])
         total = row["pairs"] or 1
-        spared = kinds.agg(F.sum(_cut(F.col("k"), d)).alias("s")).first()["s"]
+        spared = self.kinds.agg(F.sum(_cut(F.col("k"), d)).alias("s")).first()["s"]
         self.unknown = (spared / total if spared else 1.0) / ((row["words"] or 0) + 1)
-        self.table = kinds.select("x", "k", ((F.col("k") - _cut(F.col("k"), d)) / total + self.unknown).alias("p"))
-        self.staged = kinds
-
-
-def model_slice(texts: DataFrame, words: Words, part: int, slices: int) -> DataFrame:
-    """(g, n, v, lone) of a slice: pairs with v = held(c) P(x), and single tokens (lone) with v in log units."""
-    pairs = staged(pair_counts(texts, part, slices), "pairs")
-    held = staged(pairs.groupBy("c").agg(F.sum(_cut(F.col("n"), words.cuts)).alias("held"), F.sum("n").alias("total")), "held")
-    both = pairs.join(held.select("c", "held"), "c").join(words.table.select("x", "p"), "x")
-    two = both.select(F.xxhash64("c", "x").alias("g"), "n", (F.col("held") * F.col("p")).alias("v"), F.lit(False).alias("lone"))
-    known = words.table.where(F.pmod("x", F.lit(slices)) == part).join(held, F.col("x") == F.col("c"), "full")
-    worth = F.coalesce(F.log("p") - math.log(words.unknown), F.lit(0.0)) + F.coalesce(F.log(F.col("held") / F.col("total")), F.lit(0.0))
-    one = known.select(F.xxhash64(F.coalesce("x", "c"), F.lit(0).cast("long")).alias("g"), F.coalesce("total", "k").alias("n"), worth.alias("v"), F.lit(True).alias("lone"))
-    out = staged(two.unionByName(one), "model")
-    dispose(pairs, held)
-    return out
+        self.table = self.kinds.select("x", "k", ((F.col("k") - _cut(F.col("k"), d)) / total + self.unknown).alias("p"))
+
+    def model(self, part: int) -> DataFrame:
+        """(g, n, v, lone) of a slice, whose pairs then go: pairs with v = held(c) P(x), single tokens (lone) with v in log units."""
+        pairs = self.pairs[part]
+        held = staged(pairs.groupBy("c").agg(F.sum(_cut(F.col("n"), self.cuts)).alias("held"), F.sum("n").alias("total")), "held")
+        both = pairs.join(held.select("c", "held"), "c").join(self.table.select("x", "p"), "x")
+        two = both.select(F.xxhash64("c", "x").alias("g"), "n", (F.col("held") * F.col("p")).alias("v"), F.lit(False).alias("lone"))
+        known = self.table.where(F.pmod("x", F.lit(len(self.pairs))) == part).join(held, F.col("x") == F.col("c"), "full")
+        worth = F.coalesce(F.log("p") - math.log(self.unknown), F.lit(0.0)) + F.coalesce(F.log(F.col("held") / F.col("total")), F.lit(0.0))
+        one = known.select(F.xxhash64(F.coalesce("x", "c"), F.lit(0).cast("long")).alias("g"), F.coalesce("total", "k").alias("n"), worth.alias("v"), F.lit(True).alias("lone"))
+        out = staged(two.unionByName(one), "model")
+        dispose(pairs, held)
+        return out
 
 
 def _worth(n: Column, v: Column, lone: Column, d: tuple[float, float, float]) -> Column:
@@ -241,12 +244,11 @@ def occurrences(docs: DataFrame, frequent: tuple[np.ndarray, ...], cuts: tuple[f
     return over_texts(docs, make, "doc_id long, g long, m long, own array<double>")
 
 
-def log_probabilities(docs: DataFrame, trusted_texts: DataFrame, slices: int = SLICES, frequent: int = FREQUENT) -> DataFrame:
+def log_probabilities(docs: DataFrame, words: Words, slices: int = SLICES, frequent: int = FREQUENT) -> DataFrame:
     """(doc_id, n_symbols, logp, without): of every document with tokens; ``without`` leaves its own counts out."""
-    words = Words(trusted_texts, slices)
     base, parts = math.log(words.unknown), []
     for part in range(slices):
-        model = model_slice(trusted_texts, words, part, slices)
+        model = words.model(part)
         top = model.orderBy(F.desc("n"), "g").limit(max(1, frequent // slices)).select("g", "n", "v", "lone").toArrow()
         g = top["g"].to_numpy().view(U)
         order = np.argsort(g)
@@ -258,7 +260,7 @@ def log_probabilities(docs: DataFrame, trusted_texts: DataFrame, slices: int = S
         scored = F.coalesce(F.get("own", F.lit(2)), F.lit(0.0))
         parts.append(staged(rows.groupBy("doc_id").agg(F.sum(plain).alias("a"), F.sum(without).alias("b"), F.sum(scored).alias("t")), "log-sums"))
         dispose(model)
-    dispose(words.staged)
+    dispose(words.kinds)
     total = reduce(DataFrame.unionByName, parts).groupBy("doc_id").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.sum("t").alias("t"))
     charge = F.col("t") * F.lit(base)
     return total.select("doc_id", F.col("t").cast("long").alias("n_symbols"), (F.col("a") + charge).alias("logp"), (F.col("b") + charge).alias("without"))
@@ -270,8 +272,9 @@ def judged(docs: DataFrame, trusted_ids: DataFrame, quantile: float = QUANTILE,
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(f"`{text}`").cast("string").alias("text"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"))
     rows = texts_of(plain)
     trusted = staged(rows_of(rows, ids).select("text"), "trusted")
-    sums = staged(log_probabilities(rows, trusted, slices, frequent), "log-probabilities")
+    words = Words(trusted, slices)
     dispose(trusted)
+    sums = staged(log_probabilities(rows, words, slices, frequent), "log-probabilities")
     marked = (
         plain.select("doc_id", "lang")
         .join(sums.withColumnRenamed("doc_id", "_d"), F.col("doc_id").eqNullSafe(F.col("_d")), "left")
