@@ -25,24 +25,26 @@ def components_only(mesh: Mesh) -> DataFrame:
     return c.join(held, "comp", "left").select("vid", F.coalesce("keep", F.lit(False)).alias("keep"))
 
 
-def removal_bruteforce(mesh: Mesh, max_rounds: int = 1000) -> DataFrame:
-    """(vid, keep) by taking away every vertex in turn; for tiny meshes only.
+def removal_bruteforce(mesh: Mesh, limit: int = 5000) -> DataFrame:
+    """(vid, keep) by taking away every vertex in turn; a mesh of more than ``limit`` vertices is refused.
 
     Reach is kept for all removed vertices at once, as pairs (removed, reached); each round joins the
     new pairs with the edges.  A grounded vertex is kept if its component has another one.
     """
+    v = staged(mesh.vertices.select("vid").distinct(), "vertices")
+    n = v.count()
+    if n > limit:
+        raise ValueError(f"removal in turn is for meshes of at most {limit} vertices")
     adj = staged(both_ways(mesh.edges), "adj")
-    v = mesh.vertices.select("vid").distinct()
     s = v.select(F.col("vid").alias("s"))
     ground = mesh.ground.select("vid").distinct()
     seen = front = staged(s.join(ground, s["s"] != ground["vid"]).select("s", "vid"), "reach")
-    for _ in range(max_rounds):
+    while True:  # every round reaches a pair for the first time, so there are at most n of them
         step = front.join(adj, "vid").where("nbr <> s").select("s", F.col("nbr").alias("vid")).distinct()
         front = staged(step.join(seen, ["s", "vid"], "left_anti"), "reach")
         if front.isEmpty():
             break
         seen = seen.unionByName(front)
-    n = v.count()
     free = seen.groupBy("vid").count().where(f"count = {n - 1}").select("vid").join(ground, "vid", "left_anti")
     c = component_ids(mesh)
     two = c.join(ground, "vid", "left_semi").groupBy("comp").count().where("count > 1").select("comp")
@@ -75,14 +77,20 @@ def mesh_inventory(mesh: Mesh, verdict: DataFrame, cand: DataFrame) -> DataFrame
 
 
 def feature_report(mesh: Mesh, verdict: DataFrame) -> DataFrame:
-    """(feature, status, gateway, size): connected groups of removed vertices of one status and gateway."""
+    """(feature, status, gateway, size, and min_x, max_x, min_y, max_y where vertices have coordinates).
+
+    A feature is a connected group of removed vertices of one status and gateway, named by its least vertex.
+    """
     gone = staged(verdict.where("not keep").select("vid", "status", "gateway"), "gone")
     a = gone.select(F.col("vid").alias("u"), F.col("status").alias("su"), F.col("gateway").alias("gu"))
     b = gone.select(F.col("vid").alias("v"), F.col("status").alias("sv"), F.col("gateway").alias("gv"))
     inner = mesh.edges.select("u", "v").join(a, "u").join(b, "v").where("su = sv and gu <=> gv").select("u", "v")
-    c = components(inner)
-    g = gone.join(c, "vid", "left").withColumn("feature", F.coalesce("comp", "vid"))
-    return g.groupBy("feature", "status", "gateway").agg(F.count(F.lit(1)).alias("size"))
+    g = gone.join(components(inner), "vid", "left").withColumn("feature", F.coalesce("comp", "vid"))
+    box = []
+    if {"x", "y"} <= set(mesh.vertices.columns):
+        g = g.join(mesh.vertices.select("vid", "x", "y"), "vid")
+        box = [f(c).alias(f"{name}_{c}") for c in ("x", "y") for name, f in (("min", F.min), ("max", F.max))]
+    return g.groupBy("feature", "status", "gateway").agg(F.count(F.lit(1)).alias("size"), *box)
 
 
 def gateways(verdict: DataFrame) -> DataFrame:

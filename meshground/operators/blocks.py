@@ -3,7 +3,7 @@
 Steps, all as joins and aggregations: components; a breadth-first forest by levels; subtree sizes and
 preorder numbers by levels; the least and greatest number each subtree reaches by one non-tree
 edge; an auxiliary graph on tree edges (named by their lower end), whose components are the blocks.
-Rounds grow with the depth of the forest.
+Rounds grow with the depth of the forest, so a graph of few enough edges is worked off on one machine.
 """
 
 from __future__ import annotations
@@ -20,6 +20,9 @@ from meshground.plans.shipping import ship
 from meshground.plans.staging import staged
 
 
+LOCAL_EDGES = 2_000_000
+
+
 def _forest(edges: DataFrame, adj: DataFrame) -> tuple[DataFrame, int]:
     """(vid, parent, level): a breadth-first forest rooted at the least vertex of each component."""
     roots = components(edges.select("u", "v")).where("vid = comp").select("vid", F.lit(None).cast("long").alias("parent"), F.lit(0).alias("level"))
@@ -34,9 +37,23 @@ def _forest(edges: DataFrame, adj: DataFrame) -> tuple[DataFrame, int]:
         tree = tree.unionByName(front)
 
 
-def biconnect(edges: DataFrame) -> DataFrame:
-    """(u, v, block_id) of every edge of a simple graph; the id is the least lower end in the block."""
+def _blocks_in_memory(e: DataFrame) -> DataFrame:
+    """Blocks of a counted graph by one depth-first walk; the id is the least place of the block's edges in (u, v) order."""
+    held = e.orderBy("u", "v").toArrow()
+    number = serial.blocks(held["u"].to_numpy(), held["v"].to_numpy()) if held.num_rows else np.zeros(0, np.int64)
+    _, first, inverse = np.unique(number, return_index=True, return_inverse=True)
+    return e.sparkSession.createDataFrame(pa.table({"u": held["u"], "v": held["v"], "block_id": first[inverse].astype(np.int64)}), "u long, v long, block_id long")
+
+
+def biconnect(edges: DataFrame, local_limit: int = LOCAL_EDGES) -> DataFrame:
+    """(u, v, block_id) of every edge of a simple graph.
+
+    At most ``local_limit`` edges are counted first and then worked off on one machine; larger graphs go by rounds,
+    where the id is the least lower end of a tree edge in the block.
+    """
     e = staged(edges.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).where("u <> v").distinct(), "simple")
+    if e.count() <= local_limit:
+        return _blocks_in_memory(e)
     adj = staged(both_ways(e), "adj")
     tree, depth = _forest(e, adj)
     size = staged(tree.where(f"level = {depth}").select("vid", "parent", F.lit(1).cast("long").alias("size")), "size")
@@ -86,24 +103,24 @@ def biconnect(edges: DataFrame) -> DataFrame:
     return edge_of.unionByName(deep).join(comp, F.col("low") == F.col("vid")).select("u", "v", F.col("comp").alias("block_id"))
 
 
-def cut_vertices(edges: DataFrame) -> DataFrame:
+def cut_vertices(edges: DataFrame, local_limit: int = LOCAL_EDGES) -> DataFrame:
     """Vertices of two or more blocks."""
-    b = biconnect(edges)
+    b = staged(biconnect(edges, local_limit), "blocks")
     ends = b.select(F.explode(F.array("u", "v")).alias("vid"), "block_id").distinct()
     return ends.groupBy("vid").count().where("count > 1").select("vid")
 
 
-def bridges(edges: DataFrame) -> DataFrame:
+def bridges(edges: DataFrame, local_limit: int = LOCAL_EDGES) -> DataFrame:
     """Edges that are a block by themselves."""
-    b = biconnect(edges)
+    b = staged(biconnect(edges, local_limit), "blocks")
     one = b.groupBy("block_id").count().where("count = 1").select("block_id")
     return b.join(one, "block_id", "left_semi").select("u", "v")
 
 
-def rooted_verdict(vertices: DataFrame, edges: DataFrame, ground: DataFrame, root: int = -1) -> DataFrame:
+def rooted_verdict(vertices: DataFrame, edges: DataFrame, ground: DataFrame, root: int = -1, local_limit: int = LOCAL_EDGES) -> DataFrame:
     """(vid, keep): members of the blocks of three or more vertices that contain an added root."""
     star = ground.select(F.lit(root).cast("long").alias("u"), F.col("vid").alias("v")).distinct()
-    b = staged(biconnect(edges.select("u", "v").unionByName(star)), "rooted")
+    b = staged(biconnect(edges.select("u", "v").unionByName(star), local_limit), "rooted")
     mine = b.where(F.col("u") == root).select("block_id").distinct()
     kept = b.join(mine, "block_id", "left_semi").select("block_id", F.explode(F.array("u", "v")).alias("vid")).distinct()
     big = kept.groupBy("block_id").count().where("count > 2").select("block_id")

@@ -1,48 +1,85 @@
-"""Connected components by alternating star contractions (published map-reduce scheme).
+"""Connected components: local union-find in blocks, then alternating star contractions (published scheme).
 
-Each round is two aggregations with map-side minima and two joins; rounds grow with the
-logarithm of the graph, not with its diameter.  Hubs are safe: a hub's neighbours are only
-ever reduced by ``min`` and joined, never gathered.
+The edges are dealt out by ranges of their lesser end, so neighbours in a mesh lie together; each task
+joins what it holds, a bounded block of edges at a time, into stars.  On what is left each round is two
+aggregations with map-side minima and two joins; rounds grow with the logarithm of the graph, not
+with its diameter.  Hubs are safe: a hub's neighbours are only ever reduced by ``min`` and joined,
+never gathered.  Whether a round changed anything is observed as its table is written.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
+from meshground.plans.shipping import ship
 from meshground.plans.staging import dispose, staged
 
+BLOCK = 1 << 20
 
-def _state(edges: DataFrame) -> tuple:
-    row = edges.agg(
-        F.count(F.lit(1)).alias("n"),
-        F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h"),
-    ).first()
-    return row["n"], row["h"]
+
+def roots(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(vertex, least vertex of its component) of a graph held in memory."""
+    vids, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    a, b = at[: len(u)], at[len(u) :]
+    root = np.arange(len(vids))
+    while True:
+        x, y = root[a], root[b]
+        live = x != y
+        if not live.any():
+            return vids, vids[root]
+        a, b, x, y = a[live], b[live], x[live], y[live]
+        np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
+        while True:
+            up = root[root]
+            if np.array_equal(up, root):
+                break
+            root = up
+
+
+def _joined(edges: DataFrame) -> DataFrame:
+    """Edges (u, v), v <= u, of stars with the same components as those of a block; loops name vertices."""
+
+    def run(batches):
+        def stars(us, vs):
+            vid, root = roots(np.concatenate(us), np.concatenate(vs))
+            for i in range(0, len(vid), 100_000):
+                yield pa.RecordBatch.from_arrays([pa.array(vid[i : i + 100_000]), pa.array(root[i : i + 100_000])], ["u", "v"])
+
+        us, vs, held = [], [], 0
+        for batch in batches:
+            us.append(batch.column("u").to_numpy())
+            vs.append(batch.column("v").to_numpy())
+            held += batch.num_rows
+            if held >= BLOCK:
+                yield from stars(us, vs)
+                us, vs, held = [], [], 0
+        if held:
+            yield from stars(us, vs)
+
+    ship(edges.sparkSession)
+    return edges.mapInArrow(run, "u long, v long")
+
+
+def _written(edges: DataFrame) -> tuple[DataFrame, tuple]:
+    """The staged edges, with their number and an order-free checksum from the same job."""
+    seen = Observation()
+    out = staged(edges.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")), "cc")
+    return out, (seen.get["n"], seen.get["h"])
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = both.groupBy("u").agg(F.min("v").alias("m")).select(
-        F.col("u").alias("k"), F.least("u", "m").alias("m")
-    )
-    return (
-        both.where("v > u")
-        .join(least, F.col("u") == F.col("k"))
-        .select(F.col("v").alias("u"), F.col("m").alias("v"))
-        .where("u <> v")
-        .distinct()
-    )
+    least = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("k"), F.least("u", "m").alias("m"))
+    return both.where("v > u").join(least, F.col("u") == F.col("k")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
     down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
     least = down.groupBy("u").agg(F.min("v").alias("m"))
-    moved = (
-        down.join(least.select(F.col("u").alias("k"), "m"), F.col("u") == F.col("k"))
-        .select(F.col("v").alias("u"), F.col("m").alias("v"))
-        .where("u <> v")
-    )
+    moved = down.join(least.select(F.col("u").alias("k"), "m"), F.col("u") == F.col("k")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
     return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
 
 
@@ -51,29 +88,20 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
 
     Self loops only name a vertex; null ends are dropped; an empty input gives no rows.
     """
-    clean = edges.select("u", "v").where("u is not null and v is not null")
-    cur = staged(
-        clean.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "cc"
-    )
-    loops = cur.where("u = v").select(F.col("u").alias("vid"))
-    first, cur_edges = cur, cur.where("u <> v")
-    before, held = _state(cur_edges), None
+    clean = edges.where("u is not null and v is not null").select(F.greatest("u", "v").cast("long").alias("u"), F.least("u", "v").cast("long").alias("v"))
+    first = staged(_joined(clean.repartitionByRange("v", "u")), "cc")
+    cur, before = _written(first.where("u <> v").distinct())
     for _ in range(max_rounds):
         if before[0] == 0:
             break
-        nxt = staged(_small_star(_large_star(cur_edges)), "cc")
-        if held is not None:
-            dispose(held)
-        cur_edges = held = nxt
-        after = _state(cur_edges)
+        nxt, after = _written(_small_star(_large_star(cur)))
+        dispose(cur)
+        cur = nxt
         if after == before:
             break
         before = after
     else:
         raise RuntimeError("components did not settle")
-    pairs = cur_edges.select(F.col("u").alias("vid"), F.col("v").alias("comp"))
-    roots = cur_edges.select(F.col("v").alias("vid"), F.col("v").alias("comp"))
-    alone = loops.select("vid", F.col("vid").alias("comp"))
-    out = pairs.unionByName(roots).unionByName(alone).groupBy("vid").agg(F.min("comp").alias("comp"))
-    out._parents = (first, held)
-    return out
+    # every vertex is in ``first``, a block's root as a loop; after the last round cur holds stars
+    named = first.select(F.col("u").alias("vid")).distinct()
+    return named.join(cur.select(F.col("u").alias("vid"), F.col("v").alias("comp")), "vid", "left").select("vid", F.coalesce("comp", "vid").alias("comp"))

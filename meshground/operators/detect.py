@@ -23,11 +23,11 @@ node; rounds grow with the logarithm of the mesh).
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from meshground.operators.components import components
@@ -72,21 +72,19 @@ def offers(speakers: DataFrame, adj: DataFrame) -> DataFrame:
 
 
 def absorb(state: DataFrame, given: DataFrame) -> DataFrame:
-    """State with the two smallest new ids taken; ``changed`` marks the labels that grew."""
+    """State with the least and the greatest new id taken, as far as there is room; ``changed`` marks labels that grew.
+
+    Of several givers of an id a potential point is noted before others, then the least.
+    """
     held = state.where("g2 is null").select(F.col("vid").alias("dst"), F.col("g1").alias("h"), F.col("f1").alias("hf"))
-    new = (
+    by = lambda gid: F.min(F.struct(gid, (~F.col("src_pot")).alias("o"), "src"))
+    got = (
         given.join(held, "dst")
         .where("(h is null or gid <> h) and not (src_pot and hf is not null and src = hf)")
-        .groupBy("dst", "gid")
-        .agg(F.min(F.struct((~F.col("src_pot")).alias("o"), "src")).alias("by"))
-        .select("dst", "gid", F.col("by.src").alias("src"))
+        .groupBy(F.col("dst").alias("vid"))
+        .agg(by(F.col("gid").alias("k")).alias("a"), by((-F.col("gid")).alias("k")).alias("z"))
+        .select("vid", F.col("a.k").alias("a1"), F.col("a.src").alias("b1"), F.when(F.col("a.k") != -F.col("z.k"), -F.col("z.k")).alias("a2"), F.when(F.col("a.k") != -F.col("z.k"), F.col("z.src")).alias("b2"))
     )
-    first = new.groupBy("dst").agg(F.min("gid").alias("a"), F.max("gid").alias("z"))
-    low = new.join(first, "dst")
-    a = low.where("gid = a").select("dst", F.col("gid").alias("a1"), F.col("src").alias("b1"), "z")
-    rest = low.where("gid > a")
-    second = rest.groupBy("dst").agg(F.min_by(F.struct("gid", "src"), "gid").alias("s")).select("dst", F.col("s.gid").alias("a2"), F.col("s.src").alias("b2"))
-    got = a.join(second, "dst", "left").select(F.col("dst").alias("vid"), "a1", "b1", "a2", "b2")
     s = state.join(got, "vid", "left")
     empty, grown = F.col("g1").isNull(), F.col("a1").isNotNull()
     return s.select(
@@ -99,9 +97,25 @@ def absorb(state: DataFrame, given: DataFrame) -> DataFrame:
     )
 
 
+def _written(state: DataFrame) -> DataFrame:
+    """The staged state; how many wait in each frontier and how many are full is observed as it is written."""
+    seen = Observation()
+    n = lambda test: F.count_if(F.expr(test))
+    out = staged(state.observe(seen, n("active and not is_pot").alias("plain"), n("active and is_pot").alias("points"), n("g2 is not null").alias("full")), "state")
+    out._seen = seen.get
+    return out
+
+
+def _seen(state: DataFrame) -> dict:
+    if not hasattr(state, "_seen"):
+        n = lambda test: F.count_if(F.expr(test))
+        state._seen = state.agg(n("active and not is_pot").alias("plain"), n("active and is_pot").alias("points"), n("g2 is not null").alias("full")).first().asDict()
+    return state._seen
+
+
 def _waiting(state: DataFrame) -> tuple[int, int]:
-    r = state.agg(F.count_if(F.expr("active and not is_pot")).alias("o"), F.count_if(F.expr("active and is_pot")).alias("p")).first()
-    return r["o"], r["p"]
+    seen = _seen(state)
+    return seen["plain"], seen["points"]
 
 
 def _round(state: DataFrame, adj: DataFrame, who: str, stats: RunStats) -> DataFrame:
@@ -110,7 +124,7 @@ def _round(state: DataFrame, adj: DataFrame, who: str, stats: RunStats) -> DataF
         given = staged(given, "sent")
         stats.sent.append(given.select(F.lit(stats.phases).alias("phase"), "src", "dst", "gid"))
     nxt = absorb(state, given)
-    out = staged(nxt.withColumn("active", F.col("changed") | (F.col("active") & ~F.expr(who))).drop("changed"), "state")
+    out = _written(nxt.withColumn("active", F.col("changed") | (F.col("active") & ~F.expr(who))).drop("changed"))
     stats.rounds += 1
     return out
 
@@ -147,21 +161,28 @@ def _restart(state: DataFrame, adj: DataFrame, mode: str) -> DataFrame:
     )
 
 
-def _phases(state: DataFrame, adj: DataFrame, stats: RunStats, restart: str, schedule: str, max_phases: int, sweep=None) -> DataFrame:
+def _phases(state: DataFrame, adj: DataFrame, stats: RunStats, restart: str, schedule: str, max_phases: int, sweep=None, seeds: DataFrame | None = None, unsettled: bool = False) -> DataFrame:
+    """Propagation until restarts bring nothing new; ``seeds`` are lone ids of regions, put back at restarts."""
     full = -1
     while True:
         stats.phases += 1
         state = propagate(state, adj, stats, schedule, sweep)
         if restart == "none":
             return state
-        count = state.where("g2 is not null").count()
+        count = _seen(state)["full"]
         if restart == "monotone" and count == full:
             return state
         full = count
         if stats.phases >= max_phases:
             stats.converged = False
+            if not unsettled:
+                raise RuntimeError(f"not settled after {max_phases} phases")
             return state
-        nxt = staged(_restart(state, adj, restart), "state")
+        again = _restart(state, adj, restart)
+        if seeds is not None:
+            own = F.col("g2").isNull() & F.col("seed").isNotNull()
+            again = again.join(seeds, "vid", "left").withColumns({c: F.when(own, F.col("seed")).otherwise(F.col(c)) for c in ("g1", "f1")}).drop("seed")
+        nxt = _written(again)
         if restart == "trigger" and not any(_waiting(nxt)):
             return state
         state = nxt
@@ -194,7 +215,7 @@ def _local_sweep(adj: DataFrame, owner: DataFrame, stats: RunStats):
         got = live.groupBy("part").cogroup(near.groupBy("part")).applyInPandas(block, "dst long, gid long, src long, src_pot boolean")
         nxt = absorb(state, staged(got, "pushed"))
         stats.rounds += 1
-        return staged(nxt.withColumn("active", F.col("changed") | (F.col("active") & F.col("is_pot"))).drop("changed"), "state")
+        return _written(nxt.withColumn("active", F.col("changed") | (F.col("active") & F.col("is_pot"))).drop("changed"))
 
     return sweep
 
@@ -229,19 +250,22 @@ def serial_verdict(spark, vertices: DataFrame, edges: DataFrame, ground: DataFra
     e = edges.select("u", "v").limit(limit + 1).toArrow()
     if e.num_rows > limit:
         raise ValueError(f"more than {limit} edges for one machine")
-    vids = np.unique(vertices.select("vid").toArrow()["vid"].to_numpy())
-    g = np.unique(ground.select("vid").toArrow()["vid"].to_numpy())
+    own = vertices.select("vid").distinct().limit(2 * limit + 1).toArrow()
+    if own.num_rows > 2 * limit:
+        raise ValueError(f"more than {2 * limit} vertices for one machine")
+    vids = np.sort(own["vid"].to_numpy())
+    g = np.sort(ground.select("vid").distinct().join(vertices.select("vid"), "vid", "left_semi").toArrow()["vid"].to_numpy())
     code, gate = block_verdicts(vids, e["u"].to_numpy(), e["v"].to_numpy(), g)
     status = np.array(["floating", "hinged", "grounded"])[code]
     return spark.createDataFrame(pa.table({"vid": vids, "status": status, "keep": code == 2, "gateway": pa.array(np.where(gate >= 0, vids[gate] if len(vids) else gate, 0), mask=gate < 0)}), "vid long, status string, keep boolean, gateway long")
 
 
-def _contract(mesh: Mesh, cand: DataFrame, stats: RunStats, local_limit: int) -> DataFrame:
+def _contract(mesh: Mesh, cand: DataFrame, stats: RunStats, local_limit: int, max_phases: int) -> DataFrame:
     spark = mesh.vertices.sparkSession
     pot = cand.select("vid").distinct()
     mark = pot.withColumn("p", F.lit(True))
     side = lambda c: mark.select(F.col("vid").alias(c), F.col("p").alias(f"p{c}"))
-    e = staged(mesh.edges.select("u", "v").join(side("u"), "u", "left").join(side("v"), "v", "left"), "edges")
+    e = staged(mesh.edges.select("u", "v").join(side("u"), "u", "left").join(side("v"), "v", "left"), "marked")
     inner = e.where("pu is null and pv is null").select("u", "v")
     comp = components(inner)
     region = staged(
@@ -255,33 +279,27 @@ def _contract(mesh: Mesh, cand: DataFrame, stats: RunStats, local_limit: int) ->
         .select(F.least("nu", "nv").alias("u"), F.greatest("nu", "nv").alias("v")).where("u <> v").distinct(),
         "contracted",
     )
-    nodes = region.select(F.col("node").alias("vid"), "is_pot").distinct()
     size = outer.count()
     stats.notes |= {"contracted_edges": size}
-    if size <= local_limit:
-        final = _solve_small(spark, nodes, outer, low)
+    # a node without a neighbour needs no search: its own ids decide
+    ends = outer.select(F.explode(F.array("u", "v")).alias("vid")).distinct()
+    nodes = staged(region.select(F.col("node").alias("vid"), "is_pot").distinct().join(ends, "vid", "left_semi"), "nodes")
+    seeds = staged(low.join(ends.withColumnRenamed("vid", "node"), "node", "left_semi"), "seeds")
+    if size <= local_limit:  # at most two nodes for each edge, and two ids for each node
+        final = _solve_small(spark, nodes, outer, seeds)
     else:
-        s = nodes.join(low.withColumnRenamed("node", "vid"), "vid", "left")
+        s = nodes.join(seeds.withColumnRenamed("node", "vid"), "vid", "left")
         state = s.select("vid", "is_pot", F.col("s1").isNotNull().alias("is_ground"), F.col("s1").alias("g1"), F.col("s1").alias("f1"), F.col("s2").alias("g2"), F.col("s2").alias("f2"), F.col("s1").isNotNull().alias("active"))
-        seeds1 = s.where("s1 is not null and s2 is null").select("vid", F.col("s1").alias("seed"))
-        done = _phases_seeded(staged(state, "state"), staged(both_ways(outer), "adj"), stats, seeds1)
+        lone = s.where("s1 is not null and s2 is null").select("vid", F.col("s1").alias("seed"))
+        done = _phases(_written(state), staged(both_ways(outer), "adj"), stats, "monotone", "two_frontier", max_phases, seeds=staged(lone, "lone"))
         final = verdict(done).withColumnRenamed("vid", "node")
-    return region.join(final, "node").select("vid", "status", "keep", "gateway")
-
-
-def _phases_seeded(state: DataFrame, adj: DataFrame, stats: RunStats, seeds: DataFrame) -> DataFrame:
-    """Monotone phases on a contracted graph, where a region's own id is its lone grounded vertex."""
-    full = -1
-    while True:
-        stats.phases += 1
-        state = propagate(state, adj, stats)
-        count = state.where("g2 is not null").count()
-        if count == full:
-            return state
-        full = count
-        nxt = _restart(state, adj, "monotone").join(seeds, "vid", "left")
-        own = F.col("g2").isNull() & F.col("seed").isNotNull()
-        state = staged(nxt.withColumn("g1", F.when(own, F.col("seed")).otherwise(F.col("g1"))).withColumn("f1", F.when(own, F.col("seed")).otherwise(F.col("f1"))).drop("seed"), "state")
+    out = region.join(final, "node", "left").join(low, "node", "left")
+    own = F.when(F.col("s2").isNotNull(), "grounded").when(F.col("s1").isNotNull(), "hinged").otherwise("floating")
+    alone = F.col("status").isNull()
+    return out.select(
+        "vid", F.coalesce("status", own).alias("status"), F.coalesce("keep", F.col("s2").isNotNull()).alias("keep"),
+        F.when(alone & F.col("s2").isNull(), F.col("s1")).otherwise(F.col("gateway")).alias("gateway"),
+    )
 
 
 def _solve_small(spark, nodes: DataFrame, outer: DataFrame, low: DataFrame) -> DataFrame:
@@ -290,57 +308,53 @@ def _solve_small(spark, nodes: DataFrame, outer: DataFrame, low: DataFrame) -> D
     A region lets any number of routes through, so it stands twice with the same neighbours (two
     routes are all that matter); each grounded id of a region hangs on it as a vertex of its own.
     """
-    n = nodes.toArrow()
-    ids, pot = n["vid"].to_numpy(), n["is_pot"].to_numpy(zero_copy_only=False)
+    t = nodes.toArrow().sort_by("vid")
+    ids, pot = t["vid"].to_numpy(), t["is_pot"].to_numpy(zero_copy_only=False)
     e, s = outer.toArrow(), low.toArrow()
-    shift, twin = np.int64(1) << np.int64(62), np.int64(1) << np.int64(61)
-    points, regions = ids[pot], ids[~pot]
-    eu, ev = e["u"].to_numpy(), e["v"].to_numpy()
-    ru, rv = np.isin(eu, regions), np.isin(ev, regions)
-    us, vs, extra = [eu, eu[ru] + twin, eu[rv]], [ev, ev[ru], ev[rv] + twin], [regions + twin]
-    node, s1 = s["node"].to_numpy(), s["s1"].to_numpy()
-    s2 = s["s2"].to_numpy(zero_copy_only=False) if len(s) else np.zeros(0)
-    is_point = np.isin(node, points)
-    ground = [node[is_point]]
-    for seed in (s1, s2):
-        ok = ~is_point & ~np.isnan(np.asarray(seed, float))
-        seed = np.asarray(seed[ok], np.int64) + shift
-        ground.append(seed)
-        extra.append(seed)
-        us += [node[ok], node[ok] + twin]
-        vs += [seed, seed]
-    vids = np.unique(np.concatenate([ids, *extra]))
-    code, gate = block_verdicts(vids, np.concatenate(us), np.concatenate(vs), np.unique(np.concatenate(ground)))
-    name = np.where(vids >= shift, vids - shift, vids)
-    gateway = np.where(gate >= 0, name[gate], -1) if len(vids) else gate
-    mine = vids < twin
-    status = np.array(["floating", "hinged", "grounded"])[code[mine]]
-    return spark.createDataFrame(pa.table({"node": vids[mine], "status": status, "keep": code[mine] == 2, "gateway": pa.array(gateway[mine], mask=gate[mine] < 0)}), "node long, status string, keep boolean, gateway long")
+    n = len(ids)
+    # places: nodes from 0, second copies of regions from n, ids that hang on regions from 2 n
+    eu, ev = np.searchsorted(ids, e["u"].to_numpy()), np.searchsorted(ids, e["v"].to_numpy())
+    ru, rv = ~pot[eu], ~pot[ev]
+    node, s1, s2 = np.searchsorted(ids, s["node"].to_numpy()), s["s1"].to_numpy(), s["s2"].fill_null(0).to_numpy()
+    two = np.array(s["s2"].is_valid())
+    is_point = pot[node]
+    one, more = ~is_point, ~is_point & two
+    owner, seed = np.concatenate([node[one], node[more]]), np.concatenate([s1[one], s2[more]])
+    hung = 2 * n + np.arange(len(seed))
+    us, vs = [eu, eu[ru] + n, eu[rv], owner, owner + n], [ev, ev[ru], ev[rv] + n, hung, hung]
+    places = np.concatenate([np.arange(n), n + np.flatnonzero(~pot), hung])
+    code, gate = block_verdicts(places, np.concatenate(us), np.concatenate(vs), np.sort(np.concatenate([node[is_point], hung])))
+    names = np.concatenate([ids, ids, seed])  # of places
+    gateway = np.where(gate >= 0, names[places[gate]], 0) if len(places) else gate
+    status = np.array(["floating", "hinged", "grounded"])[code[:n]]
+    return spark.createDataFrame(pa.table({"node": ids, "status": status, "keep": code[:n] == 2, "gateway": pa.array(gateway[:n], mask=gate[:n] < 0)}), "node long, status string, keep boolean, gateway long")
 
 
 def detect(
     mesh: Mesh, method: str = "contract", cand: DataFrame | None = None, restart: str = "monotone", schedule: str = "two_frontier", owner: DataFrame | None = None,
-    max_phases: int = 50, local_limit: int = LOCAL_EDGES, keep_grounded: bool = False, min_paths: int = 2, stats: RunStats | None = None,
+    max_phases: int = 50, local_limit: int = LOCAL_EDGES, keep_grounded: bool = False, min_paths: int = 2, stats: RunStats | None = None, unsettled: bool = False,
 ) -> DataFrame:
     """(vid, status, keep, gateway) of every vertex of a mesh or graph.
 
     ``cand`` defaults to the boundary rule where there are elements, to all vertices elsewhere.
     ``keep_grounded`` never drops a grounded vertex; ``min_paths=1`` drops floating vertices only.
+    A method that has not settled after ``max_phases`` raises, unless ``unsettled`` asks for what it has.
     """
     stats = stats if stats is not None else RunStats()
+    mesh = replace(mesh, edges=staged(mesh.edges, "mesh-edges"), ground=mesh.ground.select("vid").distinct())
     if cand is None:
         cand = candidates(mesh.edges, "boundary" if mesh.elements is not None else "all")
     if method == "serial":
         out = serial_verdict(mesh.vertices.sparkSession, mesh.vertices, mesh.edges, mesh.ground)
     elif method == "contract":
-        out = _contract(mesh, cand, stats, local_limit)
+        out = _contract(mesh, cand, stats, local_limit, max_phases)
     elif method in ("bsp", "blockwise"):
         adj = staged(both_ways(mesh.edges), "adj")
-        state = staged(seed_state(mesh.vertices, cand, mesh.ground.join(mesh.vertices, "vid", "left_semi")), "state")
+        state = _written(seed_state(mesh.vertices, cand, mesh.ground.join(mesh.vertices, "vid", "left_semi")))
         if method == "blockwise" and owner is None:
             raise ValueError("blockwise needs the owner of each vertex")
         sweep = _local_sweep(adj, owner, stats) if method == "blockwise" else None
-        out = verdict(_phases(state, adj, stats, restart, schedule, max_phases, sweep))
+        out = verdict(_phases(state, adj, stats, restart, schedule, max_phases, sweep, unsettled=unsettled))
     else:
         raise ValueError(f"unknown method {method}")
     if min_paths == 1:

@@ -36,11 +36,11 @@ def both_ways(edges: DataFrame) -> DataFrame:
     return edges.select(F.explode(F.array(F.struct(F.col("u").alias("vid"), F.col("v").alias("nbr")), F.struct(F.col("v").alias("vid"), F.col("u").alias("nbr")))).alias("e")).select("e.*")
 
 
-def candidates(edges: DataFrame, mode: str = "boundary", given: DataFrame | None = None) -> DataFrame:
+def candidates(edges: DataFrame, mode: str = "boundary", given: DataFrame | None = None, check: bool = False) -> DataFrame:
     """(vid): a superset of the cut vertices.
 
     boundary: more than two boundary sides meet there (2D meshes); all: every vertex;
-    exact: the cut vertices themselves; given: the caller's own.
+    exact: the cut vertices themselves; given: the caller's own, which ``check`` holds to the exact ones.
     """
     if mode == "boundary":
         return both_ways(boundary_edges(edges)).groupBy("vid").count().where("count > 2").select("vid")
@@ -53,7 +53,10 @@ def candidates(edges: DataFrame, mode: str = "boundary", given: DataFrame | None
     if mode == "given":
         if given is None:
             raise ValueError("mode 'given' needs the caller's candidates")
-        return given.select("vid").distinct()
+        own = given.select("vid").distinct()
+        if check and not candidates(edges, "exact").join(own, "vid", "left_anti").isEmpty():
+            raise ValueError("the given candidates leave out cut vertices")
+        return own
     raise ValueError(f"unknown candidate mode {mode}")
 
 

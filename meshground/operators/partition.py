@@ -31,15 +31,20 @@ def curve_key(x, y, bits: int = 20):
     return key
 
 
-def curve_parts(vertices: DataFrame, parts: int, stride: int = 1000) -> DataFrame:
-    """Equal runs along a bit-interleaved curve over lattice coordinates."""
-    x, y = (F.col("vid") % stride).cast("long"), F.floor(F.col("vid") / stride).cast("long")
-    return _ranked(vertices.select("vid", curve_key(x, y).alias("_k")), "_k", parts)
+def curve_parts(vertices: DataFrame, parts: int) -> DataFrame:
+    """Equal runs along a bit-interleaved curve over the vertices' coordinates x and y (whole numbers below 2**31).
 
+    The places of a step of an evolving mesh follow those of the steps before it.
+    """
+    x, y = F.col("x").cast("long"), F.col("y").cast("long")
+    return _ranked(vertices.select("vid", curve_key(x, y, 31).alias("_k")), "_k", parts)
 
-def inertial_parts(vertices: DataFrame, parts: int, stride: int = 1000) -> DataFrame:
-    """Recursive bisection across the principal axis of each part, at the median; parts is a power of two."""
-    cur = vertices.select("vid", (F.col("vid") % stride).cast("double").alias("x"), F.floor(F.col("vid") / stride).cast("double").alias("y"), F.lit(0).alias("part"))
+
+def inertial_parts(vertices: DataFrame, parts: int) -> DataFrame:
+    """Recursive bisection across the principal axis of each part, at the median of x and y; parts is a power of two."""
+    if parts < 1 or parts & (parts - 1):
+        raise ValueError("inertial parts come in powers of two")
+    cur = vertices.select("vid", F.col("x").cast("double").alias("x"), F.col("y").cast("double").alias("y"), F.lit(0).alias("part"))
     done = 1
     while done < parts:
         m = cur.groupBy("part").agg(F.avg("x").alias("mx"), F.avg("y").alias("my"), F.var_pop("x").alias("vx"), F.var_pop("y").alias("vy"), F.covar_pop("x", "y").alias("cxy"))
