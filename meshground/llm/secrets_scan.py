@@ -12,8 +12,9 @@ the whole words of a public tokenizer's vocabulary in the order of its ranks.
 The least total is exact: each place keeps two states, ending in a brute-force span (which a next
 character continues without a new charge) or in another segment, and segments of every length are
 offered.  Repeats and walks cost the log of their length, so of two starts in one run that the
-earlier once beats, the later can never win again; only unbeaten starts offer their ends, which
-keeps time in proportion to the value's length.
+earlier once beats, the later can never win again, and in a walk an earlier start with more to pay for
+turns never wins over a later one; only unbeaten starts offer their ends, which keeps time in
+proportion to the value's length.
 
 Cases: null and empty texts have no spans; values of any length are segmented whole; repeated rows
 are scanned alike; an empty table gives no rows.  Offsets are code points, end exclusive.
@@ -167,13 +168,23 @@ def guess_bits(value: str, words: Dictionary = PLAIN) -> tuple[float, list[tuple
         turns[i] = turns[i - 1] + (ways[i - 1] != 0 and ways[i] != 0 and ways[i] != ways[i - 1])
     brute, other = [inf] * (n + 1), [0.0] + [inf] * n
     from_brute, from_other = [False] * (n + 1), [(0, "")] * (n + 1)
-    starts: list[list[list]] = [[[] for _ in range(max(1, u))] for u in range(len(UNITS) + 1)]  # unbeaten starts of walks, and of repeats by unit and place
+    starts: list[list[list]] = [[[] for _ in range(u)] for u in range(len(UNITS) + 1)]  # unbeaten starts of repeats by unit and place
+    walks: list[tuple[int, float]] = []  # unbeaten starts of the walk at hand, and their costs less the turns before them
+    walk_stop = 0
 
     def offer(j: int, cost: float, i: int, kind: str) -> None:
         if cost < other[j]:
             other[j], from_other[j] = cost, (i, kind)
 
-    for i in range(n):
+    for i in range(n + 1):
+        if walks and i <= walk_stop:
+            if len(walks) > 1:  # a later start that costs no more is the better one from its third place on
+                walks = [w for k, w in enumerate(walks) if not any(b + LEAST_WALK <= i and f <= w[1] for b, f in walks[k + 1 :])]
+            for a, f in walks:
+                if i - a >= LEAST_WALK:
+                    offer(i, f + SEGMENT_BITS + WALK_BITS + math.log2(i - a) + TURN_BITS * turns[i - 2], a, "walk")
+        if i == n:
+            break
         best = min(brute[i], other[i])
         go_on, anew = brute[i] + bits[i], other[i] + bits[i] + SEGMENT_BITS
         brute[i + 1], from_brute[i + 1] = (go_on, True) if go_on <= anew else (anew, False)
@@ -200,17 +211,12 @@ def guess_bits(value: str, words: Dictionary = PLAIN) -> tuple[float, list[tuple
             unit = base + upto[i + u] - upto[i]
             for k in range(least, same // u + 2):
                 offer(i + k * u, unit + math.log2(k), i, "repeat")
-        stop = walk_end[i]
-        if stop - i >= LEAST_WALK:
-            rivals = starts[0][0]
-            if rivals and rivals[0][1] != stop:
-                rivals.clear()
+        if walk_end[i] - i >= LEAST_WALK:
+            if walk_stop != walk_end[i]:
+                walks, walk_stop = [], walk_end[i]
             here = best - TURN_BITS * turns[i]
-            if any(f + math.log2(i + LEAST_WALK - a) <= here + math.log2(LEAST_WALK) for a, _, f in rivals):
-                continue
-            rivals.append((i, stop, here))
-            for j in range(i + LEAST_WALK, stop + 1):
-                offer(j, base + WALK_BITS + math.log2(j - i) + TURN_BITS * (turns[j - 2] - turns[i]), i, "walk")
+            if not any(f + math.log2(i + LEAST_WALK - a) <= here + math.log2(LEAST_WALK) for a, f in walks):
+                walks.append((i, here))
     parts: list[tuple[int, int, str]] = []
     at, in_brute = n, brute[n] < other[n]
     while at:
