@@ -78,6 +78,44 @@ def pair_key(c: np.ndarray, x: np.ndarray) -> np.ndarray:
         return _xx(x, _xx(c, U(42)))
 
 
+_STEP = U(0x9E3779B97F4A7C15)
+_BACK = U(pow(int(_STEP), -1, 1 << 64))
+_STRETCH = 1 << 21
+_POWERS: dict[str, np.ndarray] = {}
+
+
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of a fixed odd number modulo 2**64, and of its inverse; those of a usual stretch are kept."""
+
+    def made(base: np.uint64, size: int) -> np.ndarray:
+        out = np.full(size, base, U)
+        out[0] = 1
+        return np.cumprod(out, dtype=U)
+
+    if n > _STRETCH:
+        return made(_STEP, n), made(_BACK, n)
+    if not _POWERS:
+        _POWERS.update(up=made(_STEP, _STRETCH), down=made(_BACK, _STRETCH))
+    return _POWERS["up"], _POWERS["down"]
+
+
+def token_hash(low: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit hash of each run of bytes: a polynomial in a fixed odd number, from running sums over stretches of text."""
+    out, a = np.empty(len(starts), U), 0
+    with np.errstate(over="ignore"):
+        while a < len(starts):
+            first = int(starts[a])
+            b = max(a + 1, int(np.searchsorted(ends, first + _STRETCH - 1, "right")))
+            size = int(ends[b - 1]) - first
+            up, down = _powers(size + 1)
+            run = np.zeros(size + 1, U)
+            np.cumsum(bw.BYTE[low[first : first + size]] * up[:size], out=run[1:])
+            s, e = starts[a:b] - first, ends[a:b] - first
+            out[a:b] = bw.mix((run[e] - run[s]) * down[s] + (e - s).astype(U) * _STEP)
+            a = b
+    return out
+
+
 def marked_tokens(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Token hashes of many texts, each text with tokens between BEGIN and END, and each token's text."""
     kind = _KIND[raw]
@@ -91,7 +129,7 @@ def marked_tokens(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.nda
     turn |= edge
     starts = np.flatnonzero(turn[:-1] & (kind > 0))
     ends = np.flatnonzero(turn[1:] & (kind > 0)) + 1
-    h = bw.word_hash(bw.LOWER[raw], starts, ends)
+    h = token_hash(bw.LOWER[raw], starts, ends)
     owner = np.searchsorted(offs, starts, "right") - 1
     cut = np.flatnonzero(np.append(True, owner[1:] != owner[:-1]))
     last = np.append(cut[1:], len(owner))
@@ -100,6 +138,10 @@ def marked_tokens(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.nda
     return np.insert(h, at, np.repeat(np.array([END, BEGIN], U), len(cut))), np.insert(owner, at, np.tile(owner[cut], 2))
 
 
+def _signed(h: np.uint64) -> int:
+    return int(h.astype(np.int64))
+
+
 def _mine(c: np.ndarray, part: int, slices: int) -> np.ndarray:
     return np.flatnonzero(np.mod(c.view(np.int64), slices) == part)
 
@@ -123,8 +165,8 @@ def pair_counts(texts: DataFrame, part: int, slices: int) -> DataFrame:
 
         return work
 
-    # rows of one first token lie together, which packs them well; a hot token is spread over some tasks
-    rows = over_texts(texts, make, "c long, x long, n long").withColumn("s", F.pmod("x", F.lit(SPREAD)))
+    # rows of one first token lie together, which packs them well; a hot token is spread over some tasks, BEGIN over more
+    rows = over_texts(texts, make, "c long, x long, n long").withColumn("s", F.pmod("x", F.when(F.col("c") == _signed(BEGIN), 16 * SPREAD).otherwise(SPREAD)))
     counted = rows.repartition("c", "s").groupBy("c", "s", "x").agg(F.sum("n").alias("n"))
     return counted.sortWithinPartitions("c").select("c", "x", "n")
 
