@@ -53,7 +53,7 @@ def test_label_methods_agree_on_the_cycling_mesh(spark):
     assert set(removed(detect(m, local_limit=0))) == want
     assert set(removed(detect(m, method="blockwise", owner=partition.hash_parts(m.vertices, 2)))) == want
     assert set(removed(detect(m, method="bsp", restart="none"))) >= want
-    k = blocks.rooted_verdict(m.vertices, m.edges, m.ground)
+    k = blocks.rooted_verdict(m.vertices, m.edges, m.ground, local_limit=0)
     assert {r.vid for r in k.where("not keep").collect()} == want
     row = baselines.compare_verdicts(baselines.removal_bruteforce(m), detect(m)).first()
     assert row["agree"] == row["vertices"]
