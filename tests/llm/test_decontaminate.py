@@ -1,5 +1,6 @@
 """Template windows: the joins against all pairs of windows, hot windows, slots, names of other alphabets."""
 
+import functools
 import random
 
 import numpy as np
@@ -30,6 +31,7 @@ def test_kinds():
 def all_pairs(docs, bench):
     """Matches by comparing every window of every document with every window of every item."""
 
+    @functools.cache
     def windows(text, k):
         tok, words = tokens_of(text or "")
         low = [w.lower() for w in words]
@@ -40,10 +42,10 @@ def all_pairs(docs, bench):
             out.append((i, literal, tuple(low[i : i + k]) if literal else tuple(shape[i : i + k]), tok.kind[i : i + k].tolist(), low[i : i + k]))
         return out
 
-    found = {}
+    found, sizes = {}, {item: len(tokens_of(item or "")[1]) for _, item in bench}
     for d, t in docs:
         for b, item in bench:
-            n = len(tokens_of(item or "")[1])
+            n = sizes[item]
             k = min(n, D.WINDOW)
             if not k or d is None or b is None:
                 continue
