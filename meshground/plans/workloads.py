@@ -243,7 +243,7 @@ def work_model(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     out = None
     for side in (6, 12, 18):
-        mesh, _ = _synthetic(spark, side=side, n_complex=1)
+        mesh, _ = _synthetic(spark, side=side, n_complex=1, n_degen=2)
         row = send_counts(mesh).select(F.lit(side).alias("side"), "phase", "sends", "busiest", "directed_edges", "work_ratio", (F.col("busiest") <= 2).alias("within_bound"))
         out = row if out is None else out.unionByName(row)
     return out

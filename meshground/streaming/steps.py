@@ -36,7 +36,7 @@ def step_changes(verdicts: DataFrame) -> DataFrame:
 
 def stream_cells(spark: SparkSession, path: str, modulus: int = 50, late: str = "7 days"):
     """A stream of (start, x, y, g) over 7-day windows that begin on Mondays; rows later than ``late`` are dropped."""
-    schema = spark.read.parquet(path).schema
+    schema = spark.read.parquet(path + "*").schema
     rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path + "*")
     k = F.get_json_object("props", "$.k").cast("long")
     at = F.window("ts", f"{DAYS} days", startTime="4 days")
