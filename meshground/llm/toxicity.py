@@ -205,7 +205,7 @@ def trained(texts: list[str] | pa.Array, labels: np.ndarray, prior: float, epoch
     raw, offs = bw.buffers(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string()))
     words = Words(raw, offs)
     owner = np.repeat(np.arange(len(texts)), np.diff(words.first))
-    # association, by presence in documents, left out of the document's own training by halves
+    # association, by presence in the training documents, each one's own label included
     keys, inv = np.unique(words.hash, return_inverse=True)
     pairs = np.unique(inv * len(texts) + owner)
     y = labels[pairs % len(texts)]
@@ -303,12 +303,13 @@ def _scatter_chars(like: np.ndarray, words: Words, at: np.ndarray, m: np.ndarray
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, per_label: int = TRAIN_DOCS) -> tuple[pa.Array, np.ndarray, float]:
-    """At most ``per_label`` texts of each label, and the rate of label 1 among all training rows."""
+    """At most ``per_label`` texts of each label, of those up to ``TRAIN_CHARS``, and the rate of label 1 among all training rows."""
     marks = labels.where("doc_id is not null and toxic in (0, 1)").where("crc32(cast(doc_id as string)) % 5 <> 0").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     rate = marks.agg(F.avg("toxic").alias("r")).first()["r"]
-    some = None
+    fits = docs.where((F.length("text") <= TRAIN_CHARS) & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("_e"))
+    eligible, some = marks.join(fits, F.col("doc_id") == F.col("_e"), "left_semi"), None
     for y in (0, 1):
-        part = marks.where(F.col("toxic") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_label)
+        part = eligible.where(F.col("toxic") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_label)
         some = part if some is None else some.unionByName(part)
     ids = some.select(F.col("doc_id").alias("_i"), F.col("toxic").alias("_y"))
     rows = docs.where(F.length("text") <= TRAIN_CHARS).join(F.broadcast(ids), F.col("doc_id") == F.col("_i")).select("doc_id", "text", "_y").dropDuplicates(["doc_id"]).orderBy("doc_id").toArrow()
