@@ -1,10 +1,11 @@
 """Connected components: local union-find in blocks, then alternating star contractions (published scheme).
 
 The edges are dealt out by ranges of their lesser end, so neighbours in a mesh lie together; each task
-joins what it holds, a bounded block of edges at a time, into stars.  On what is left each round is two
-aggregations with map-side minima and two joins; rounds grow with the logarithm of the graph, not
-with its diameter.  Hubs are safe: a hub's neighbours are only ever reduced by ``min`` and joined,
-never gathered.  Whether a round changed anything is observed as its table is written.
+joins what it holds, a bounded block of edges at a time, into stars.  What is left are links between the
+roots of vertices that stand in several blocks (a vertex gathers a root for each block at most).  Few links
+are joined in one task; on more, each round is two aggregations with map-side minima and two joins; rounds
+grow with the logarithm of the graph, not with its diameter.  Hubs are safe: a hub's neighbours are only
+ever reduced by ``min`` and joined, never gathered.  Whether a round changed anything is observed as its table is written.
 """
 
 from __future__ import annotations
@@ -90,18 +91,25 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """
     clean = edges.where("u is not null and v is not null").select(F.greatest("u", "v").cast("long").alias("u"), F.least("u", "v").cast("long").alias("v"))
     first = staged(_joined(clean.repartitionByRange("v", "u")), "cc")
-    cur, before = _written(first.where("u <> v").distinct())
+    # a vertex has a star's root for each block that it is in; roots of one vertex belong together
+    least = staged(first.groupBy("u").agg(F.min("v").alias("m"), F.collect_set("v").alias("r")).select("u", "m", F.when(F.size("r") > 1, F.col("r")).alias("r")), "cc")
+    dispose(first)
+    links = staged(least.where("r is not null").select(F.explode("r").alias("u"), F.col("m").alias("v")).where("u <> v").distinct(), "cc")
+    joined = _settled(links, max_rounds)
+    out = least.select(F.col("u").alias("vid"), "m").join(joined.select(F.col("u").alias("m"), F.col("v").alias("c")), "m", "left")
+    return out.select("vid", F.coalesce("c", "m").alias("comp"))
+
+
+def _settled(links: DataFrame, max_rounds: int) -> DataFrame:
+    """Stars (u, v) of the components of edges (u, v), v < u; few edges are joined in one task, more by rounds."""
+    if links.count() <= BLOCK:
+        return staged(_joined(links.repartition(1)), "cc").where("u <> v")
+    cur, before = _written(links)
     for _ in range(max_rounds):
-        if before[0] == 0:
-            break
         nxt, after = _written(_small_star(_large_star(cur)))
         dispose(cur)
         cur = nxt
         if after == before:
-            break
+            return cur
         before = after
-    else:
-        raise RuntimeError("components did not settle")
-    # every vertex is in ``first``, a block's root as a loop; after the last round cur holds stars
-    named = first.select(F.col("u").alias("vid")).distinct()
-    return named.join(cur.select(F.col("u").alias("vid"), F.col("v").alias("comp")), "vid", "left").select("vid", F.coalesce("comp", "vid").alias("comp"))
+    raise RuntimeError("components did not settle")

@@ -107,7 +107,7 @@ def binned(rows: DataFrame, side: int) -> DataFrame:
     Such a cell is grounded if it has as many grounded rows as the mean of all cells, and one at least.
     """
     cell = rows.groupBy("x", "y").agg(F.count(F.lit(1)).alias("n"), F.count_if("g").alias("k"))
-    every = cell.agg(F.sum("n").alias("all_n"), F.sum("k").alias("all_k"))
+    every = rows.agg(F.count(F.lit(1)).alias("all_n"), F.count_if("g").alias("all_k"))
     full = cell.join(F.broadcast(every)).where(10 * F.col("n") * side * side >= 9 * F.col("all_n"))
     return full.select("x", "y", ((F.col("k") > 0) & (F.col("k") * side * side >= F.col("all_k"))).alias("g"))
 
@@ -125,12 +125,12 @@ def ladder_side(orders: int, rung: int) -> int:
 
 
 def ladder(spark: SparkSession, sf_dir: str, rung: int, orders: int | None = None) -> DataFrame:
-    """Cells of all line items by order and part, at one of several resolutions; rung 0 is the finest."""
+    """Cells of all line items by order and part, at one of several resolutions, written; rung 0 is the finest."""
     if orders is None:
         orders = load(spark, sf_dir, "orders").count()
     side = ladder_side(orders, rung)
     df = load(spark, sf_dir, "lineitem")
-    return binned(_cells(df, (F.col("l_orderkey") * 7 + F.col("l_linenumber")) % side, F.col("l_partkey") % side, F.col("l_returnflag") == "R"), side)
+    return staged(binned(_cells(df, (F.col("l_orderkey") * 7 + F.col("l_linenumber")) % side, F.col("l_partkey") % side, F.col("l_returnflag") == "R"), side), "cells")
 
 
 def scatter(spark: SparkSession, sf_dir: str, buckets: int = 40) -> DataFrame:
