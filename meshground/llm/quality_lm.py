@@ -80,7 +80,7 @@ def pair_key(c: np.ndarray, x: np.ndarray) -> np.ndarray:
 
 _STEP = U(0x9E3779B97F4A7C15)
 _BACK = U(pow(int(_STEP), -1, 1 << 64))
-_STRETCH = 1 << 21
+_STRETCH = 1 << 16  # the arrays of a stretch fit a core's cache
 _POWERS: dict[str, np.ndarray] = {}
 
 

@@ -83,3 +83,15 @@ def test_keys_are_sparks_own(spark):
     a, b = np.array([5, -7, 1 << 62, 0]), np.array([0, 9, -2, 0])
     rows = spark.createDataFrame(list(zip(a.tolist(), b.tolist(), strict=True)), "a long, b long").select(F.xxhash64("a", "b").alias("h")).collect()
     assert q.pair_key(a.view(np.uint64), b.view(np.uint64)).view(np.int64).tolist() == [x.h for x in rows]
+
+
+def test_hashes_whatever_the_stretch(monkeypatch):
+    low = np.frombuffer(b"ab cd " * 40_000 + b"x" * 100_000, np.uint8)
+    starts = np.append(np.arange(0, 240_000, 3), 240_000)
+    ends = np.append(starts[:-1] + 2, 340_000)
+    assert q._STRETCH * 8 <= 1 << 20  # a stretch's 64-bit sums fit a core's cache
+    h = q.token_hash(low, starts, ends)
+    assert len(set(h.tolist())) == 3 and (h[:-1:2] == h[0]).all()
+    monkeypatch.setattr(q, "_STRETCH", 1 << 21)
+    monkeypatch.setattr(q, "_POWERS", {})
+    assert (h == q.token_hash(low, starts, ends)).all()
