@@ -14,7 +14,10 @@ belong to one n-gram each:
 so a document's log-probability is a sum over its distinct tokens and pairs, each looked up by a
 count join on its hash and added up by document; a pair or word that the model lacks adds nothing
 (unknown words are charged beforehand).  No document is ever rebuilt, and the texts themselves are
-not shuffled for scoring.
+not shuffled for scoring.  The join is dealt by shards of the hash, whose number grows with the model:
+a scanning task packs the n-grams of a chunk of documents that belong to a shard into one row, the
+shard's task holds the model's rows there (about ``SHARD_ROWS`` at most) and lets all n-grams pass by,
+and what each document gets goes back to its chunk, where as many n-grams must come as were sent out.
 
 A trusted document is scored as though its own counts were taken out of the pairs' and words'
 counts (the shares below stay as they are); otherwise it would know all its own pairs and thresholds
@@ -36,6 +39,7 @@ their texts, and get the same score; an empty table gives no rows; other columns
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 from functools import reduce
 
 import numpy as np
@@ -45,13 +49,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from meshground.llm import bytewords as bw
-from meshground.llm.arrow import over_texts, texts_of
+from meshground.llm.arrow import over_texts, release, texts_of
 from meshground.llm.bitmaps import rows_of
 from meshground.plans.staging import dispose, staged
 
 U = np.uint64
 QUANTILE, SLACK = 0.99, 1.25
-SLICES, FREQUENT, SPREAD = 6, 1 << 21, 4
+SLICES, FREQUENT, SPREAD = 4, 1 << 21, 4
 BEGIN, END = U(0x5B1D0F2E6A3C9871), U(0x2C7E94B05D18F36B)
 FEW_LANGUAGES = 10_000
 
@@ -116,34 +120,78 @@ def token_hash(low: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndar
     return out
 
 
+_WORDS, _MASK = 8, np.array([(1 << 8 * i) - 1 for i in range(9)], U)
+_SEEDS = bw.odd(_WORDS, 5)
+_KINDS, _LOWS = _KIND.tobytes(), bw.LOWER.tobytes()
+
+
+def run_hash(low: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit hash of each run of bytes: from its words of eight bytes, or by ``token_hash`` if it has more than 64 bytes."""
+    sizes = ends - starts
+    padded = np.append(low, np.zeros(8, np.uint8))
+    words = np.ndarray(len(low) + 1, "<u8", padded, strides=(1,))
+    with np.errstate(over="ignore"):
+        out = bw.mix((words[starts] & _MASK[np.minimum(sizes, 8)]) + sizes.astype(U) * _STEP)
+        more = np.flatnonzero((sizes > 8) & (sizes <= 8 * _WORDS))
+        for j in range(1, _WORDS):
+            if not len(more):
+                break
+            word = words[starts[more] + 8 * j] & _MASK[np.minimum(sizes[more] - 8 * j, 8)]
+            out[more] = bw.mix(out[more] * _SEEDS[j] + word)
+            more = more[sizes[more] > 8 * (j + 1)]
+    long = np.flatnonzero(sizes > 8 * _WORDS)
+    if len(long):
+        out[long] = token_hash(low, starts[long], ends[long])
+    return out
+
+
 def marked_tokens(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Token hashes of many texts, each text with tokens between BEGIN and END, and each token's text."""
-    kind = _KIND[raw]
+    held = raw.tobytes()
+    kind = np.frombuffer(held.translate(_KINDS), np.uint8)
     if not kind.any():
         return np.zeros(0, U), np.zeros(0, np.int64)
     n = len(kind)
-    edge = np.zeros(n + 1, bool)
-    edge[offs] = True
     turn = np.ones(n + 1, bool)
-    turn[1:n] = kind[1:] != kind[:-1]
-    turn |= edge
-    starts = np.flatnonzero(turn[:-1] & (kind > 0))
-    ends = np.flatnonzero(turn[1:] & (kind > 0)) + 1
-    h = token_hash(bw.LOWER[raw], starts, ends)
-    owner = np.searchsorted(offs, starts, "right") - 1
-    cut = np.flatnonzero(np.append(True, owner[1:] != owner[:-1]))
-    last = np.append(cut[1:], len(owner))
-    # where one text ends and the next begins, END stands before BEGIN
-    at = np.concatenate([last, cut])
-    return np.insert(h, at, np.repeat(np.array([END, BEGIN], U), len(cut))), np.insert(owner, at, np.tile(owner[cut], 2))
+    np.not_equal(kind[1:], kind[:-1], out=turn[1:n])
+    turn[offs] = True
+    seen = kind.astype(bool)
+    starts = np.flatnonzero(turn[:-1] & seen)
+    ends = np.flatnonzero(turn[1:] & seen) + 1
+    h = run_hash(np.frombuffer(held.translate(_LOWS), np.uint8), starts, ends)
+    first = np.searchsorted(starts, offs)
+    texts = np.flatnonzero(np.diff(first))
+    cut, last = first[texts], first[texts + 1]
+    # each text's tokens move on by two marks a text before it and one of its own
+    owner = np.repeat(texts, last - cut + 2)
+    out = np.empty(len(owner), U)
+    at = cut + 2 * np.arange(len(texts))
+    end = last + 2 * np.arange(len(texts)) + 1
+    inner = np.ones(len(owner), bool)
+    inner[at] = inner[end] = False
+    out[inner], out[at], out[end] = h, BEGIN, END
+    return out, owner
 
 
 def _signed(h: np.uint64) -> int:
     return int(h.astype(np.int64))
 
 
+def _share(part: int, slices: int) -> tuple[int, int]:
+    """A slice's range of a key's upper 16 bits, the end excluded."""
+    return (part << 16) // slices, (part + 1 << 16) // slices
+
+
 def _mine(c: np.ndarray, part: int, slices: int) -> np.ndarray:
-    return np.flatnonzero(np.mod(c.view(np.int64), slices) == part)
+    low, high = _share(part, slices)
+    top = (c >> U(48)).astype(np.uint16)
+    return np.flatnonzero((top >= low) & (top <= high - 1))
+
+
+def _of_slice(x: str, part: int, slices: int) -> Column:
+    """The same of a column of longs."""
+    low, high = _share(part, slices)
+    return F.shiftrightunsigned(x, 48).between(low, high - 1)
 
 
 def pair_counts(texts: DataFrame, part: int, slices: int) -> DataFrame:
@@ -158,7 +206,8 @@ def pair_counts(texts: DataFrame, part: int, slices: int) -> DataFrame:
             if not len(at):
                 return None
             c, x = c[at], x[at]
-            order = np.lexsort((x, c))
+            # one sort by the upper halves; a pair that it should leave in two places is added up below
+            order = np.argsort((c & U(0xFFFFFFFF00000000)) | (x >> U(32)))
             c, x = c[order], x[order]
             new = np.flatnonzero(np.append(True, (c[1:] != c[:-1]) | (x[1:] != x[:-1])))
             return {"c": c[new].view(np.int64), "x": x[new].view(np.int64), "n": np.diff(np.append(new, len(c)))}
@@ -216,7 +265,7 @@ class Words:
         held = staged(pairs.groupBy("c").agg(F.sum(_cut(F.col("n"), self.cuts)).alias("held"), F.sum("n").alias("total")), "held")
         both = pairs.join(held.select("c", "held"), "c").join(self.table.select("x", "p"), "x")
         two = both.select(F.xxhash64("c", "x").alias("g"), "n", (F.col("held") * F.col("p")).alias("v"), F.lit(False).alias("lone"))
-        known = self.table.where(F.pmod("x", F.lit(len(self.pairs))) == part).join(held, F.col("x") == F.col("c"), "full")
+        known = self.table.where(_of_slice("x", part, len(self.pairs))).join(held, F.col("x") == F.col("c"), "full")
         worth = F.coalesce(F.log("p") - math.log(self.unknown), F.lit(0.0)) + F.coalesce(F.log(F.col("held") / F.col("total")), F.lit(0.0))
         one = known.select(F.xxhash64(F.coalesce("x", "c"), F.lit(0).cast("long")).alias("g"), F.coalesce("total", "k").alias("n"), worth.alias("v"), F.lit(True).alias("lone"))
         out = staged(two.unionByName(one), "model")
@@ -224,66 +273,249 @@ class Words:
         return out
 
 
-def _worth(n: Column, v: Column, lone: Column, d: tuple[float, float, float]) -> Column:
-    """What an n-gram adds to a log-probability when the model has it ``n`` times."""
-    return F.when(n <= 0, 0.0).when(lone, v).otherwise(F.log1p((n - _cut(n, d)) / v))
-
-
 def worth(n: np.ndarray, v: np.ndarray, lone: np.ndarray, d: tuple[float, float, float]) -> np.ndarray:
-    """The same in arrays."""
+    """What n-grams add to a log-probability when the model has them ``n`` times."""
     cut = np.array([0.0, *d])[np.clip(n, 0, 3)]
     return np.where(n <= 0, 0.0, np.where(lone, v, np.log1p(np.maximum(n - cut, 0.0) / np.where(lone, 1.0, v))))
 
 
-def occurrences(docs: DataFrame, frequent: tuple[np.ndarray, ...], cuts: tuple[float, float, float], part: int, slices: int) -> DataFrame:
-    """(doc_id, g, m, own): each document's n-grams of a slice with their counts, but for the frequent ones.
+class Rows:
+    """Rows of a model by key, with what each adds to a log-probability: as it is, and without one count."""
+
+    def __init__(self, g: np.ndarray, n: np.ndarray, v: np.ndarray, lone: np.ndarray, cuts: tuple[float, float, float]) -> None:
+        order = np.argsort(g)
+        self.g, self.n, self.v, self.lone, self.cuts = g[order], n[order], v[order], lone[order], cuts
+        self.whole, self.less = (worth(self.n - i, self.v, self.lone, cuts) for i in (0, 1))
+
+    def find(self, g: np.ndarray, m: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Which n-grams (seen ``m`` times each) are here, what these add, and what they add without those counts."""
+        if not len(self.g):
+            return np.zeros(len(g), bool), np.zeros(0), np.zeros(0)
+        at = np.minimum(np.searchsorted(self.g, g), len(self.g) - 1)
+        hit = self.g[at] == g
+        at, m = at[hit], m[hit].astype(np.int64)
+        without, more = self.less[at], np.flatnonzero(m > 1)
+        few = at[more]
+        without[more] = m[more] * worth(self.n[few] - m[more], self.v[few], self.lone[few], self.cuts)
+        return hit, m * self.whole[at], without
+
+
+def _shard(g: np.ndarray, shards: int) -> np.ndarray:
+    """A key's shard, by its upper half; shards ascend with keys."""
+    return ((g >> U(32)) * U(shards) >> U(32)).astype(np.int64)
+
+
+def _packed(x: np.ndarray, bounds: np.ndarray, empty: int = 0) -> pa.Array:
+    """An array cut at ``bounds`` into binaries, ``empty`` empty ones after them."""
+    offs = np.append(bounds, np.repeat(bounds[-1], empty)) * x.itemsize
+    return pa.Array.from_buffers(pa.binary(), len(offs) - 1, [None, pa.py_buffer(offs.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(x))])
+
+
+def _unpacked(col: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """The values of a binary column one after another, and each row's number of values."""
+    offs = np.frombuffer(col.buffers()[1], np.int32)[col.offset : col.offset + len(col) + 1]
+    data = col.buffers()[2]
+    raw = np.frombuffer(data, np.uint8)[offs[0] : offs[-1]] if data is not None else np.zeros(0, np.uint8)
+    return np.frombuffer(raw.tobytes(), kind), np.diff(offs) // np.dtype(kind).itemsize
+
+
+#: Dealt by shard ``p``.  side 0: rows of the model (g, v, and n, below 0 for single tokens); side 1: n-grams of a chunk ``k`` of
+#: documents (g, the document's place, m); side 2: a chunk's documents with the sums of their frequent n-grams and ``sent``.
+_DEALT = "p int, side int, k long, g binary, v binary, n binary, ids array<long>, sent long"
+_SUMS = "k long, side int, w binary, a binary, b binary, ids array<long>, sent long"
+SHARD_ROWS, PACK_ROWS = 1 << 20, 1 << 18
 
-    Those are added up here, in one row a document with ``own`` = (log-probability, the same without
-    the document's own counts, scored tokens) under a key of the document's own.
+
+def _empty_lists(n: int) -> pa.Array:
+    return pa.nulls(n, pa.list_(pa.int64()))
+
+
+def occurrences(docs: DataFrame, frequent: tuple[np.ndarray, ...], cuts: tuple[float, float, float], part: int, slices: int, shards: int) -> DataFrame:
+    """The n-grams of a slice with their counts by document, packed by chunk of documents and shard of keys, but for the frequent ones.
+
+    Those are added up here, in one row a chunk with each document's (log-probability, the same
+    without its own counts, scored tokens), its id, and how many n-grams of the chunk were sent out.
     """
     shared = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def make():
-        known, n_of, v_of, lone_of = shared.value
+        from pyspark import TaskContext
+
+        known, task, turn = Rows(*shared.value, cuts), TaskContext.get().partitionId(), iter(range(1 << 62))
 
         def work(batch: pa.RecordBatch) -> dict | None:
-            raw, offs = bw.buffers(batch.column("text"))
-            h, owner = marked_tokens(raw, offs)
+            h, owner = marked_tokens(*bw.buffers(batch.column("text")))
             if not len(h):
                 return None
-            docs_here = len(offs) - 1
-            two = _mine(h[:-1], part, slices)
-            two = two[owner[two] == owner[two + 1]]
+            cut = np.flatnonzero(np.append(True, owner[1:] != owner[:-1]))
+            some, lengths, docs_here = owner[cut], np.diff(np.append(cut, len(owner))), len(cut)
+            place = np.repeat(np.arange(docs_here), lengths)
             one = _mine(h, part, slices)
+            two = one[h[one] != END]  # END stands last in every text
             g = np.concatenate([pair_key(h[two], h[two + 1]), pair_key(h[one], np.zeros(len(one), U))])
-            who = np.concatenate([owner[two], owner[one]])
-            order = np.lexsort((g, who))
+            who = np.concatenate([place[two], place[one]])
+            # one sort by key and document: the document stands in the key's lowest bits, and whole keys are compared after it
+            low = U((1 << docs_here.bit_length()) - 1)
+            order = np.argsort((g & ~low) | who.astype(U))
             g, who = g[order], who[order]
             new = np.flatnonzero(np.append(True, (g[1:] != g[:-1]) | (who[1:] != who[:-1]))) if len(g) else np.zeros(0, np.int64)
             m = np.diff(np.append(new, len(g)))
             g, who = g[new], who[new]
+            hit, plain, without = known.find(g, m)
             sums = np.zeros((3, docs_here))
-            if len(known):
-                at = np.minimum(np.searchsorted(known, g), len(known) - 1)
-                hit = known[at] == g
-                a, b, w = at[hit], m[hit], who[hit]
-                sums[0] = np.bincount(w, b * worth(n_of[a], v_of[a], lone_of[a], cuts), docs_here)
-                sums[1] = np.bincount(w, b * worth(n_of[a] - b, v_of[a], lone_of[a], cuts), docs_here)
-                g, who, m = g[~hit], who[~hit], m[~hit]
+            sums[0], sums[1] = (np.bincount(who[hit], x, docs_here) for x in (plain, without))
             if part == 0:
-                sums[2] = np.bincount(owner, minlength=docs_here)
-                sums[2][sums[2] > 0] -= 1
-            some = np.flatnonzero(np.bincount(owner, minlength=docs_here))
-            ids = batch.column("doc_id")
-            k, s = len(g), len(some)
-            starts = pa.array(np.concatenate([np.zeros(k, np.int32), 3 * np.arange(s + 1, dtype=np.int32)]), mask=np.arange(k + s + 1) < k)
-            own = pa.ListArray.from_arrays(starts, pa.array(sums[:, some].T.reshape(-1)))
-            key = pair_key(pc.fill_null(ids, 0).to_numpy(zero_copy_only=False)[some].view(U), np.full(s, END))
-            return {"doc_id": ids.take(pa.array(np.concatenate([who, some]))), "g": np.concatenate([g, key]).view(np.int64), "m": np.concatenate([m, np.zeros(s, np.int64)]), "own": own}
+                sums[2] = lengths - 1
+            g, who, m = g[~hit], who[~hit], m[~hit]
+            bounds = np.searchsorted(_shard(g, shards), np.arange(shards + 1))
+            full = np.flatnonzero(np.diff(bounds))
+            bounds = np.append(bounds[full], len(g))
+            ids = batch.column("doc_id").take(pa.array(some))
+            # a chunk's name: of its task, its turn there and its documents
+            with np.errstate(over="ignore"):
+                held = bw.mix(pc.fill_null(ids, 0).to_numpy(zero_copy_only=False).view(U) + bw.mix(some.astype(U)))
+                k = int(bw.mix(held.sum() + h.sum() + bw.mix(np.array([task << 32 | next(turn)], U))).view(np.int64)[0])
+            last = pa.ListArray.from_arrays(pa.array([0, docs_here], pa.int32()), ids.cast(pa.int64()))
+            names = who.astype(np.uint16 if docs_here < 1 << 16 else np.uint32)
+            r = len(full)
+            return {
+                "p": np.append(full, k % shards), "side": np.append(np.ones(r, np.int64), 2), "k": np.full(r + 1, k),
+                "g": _packed(g, bounds, 1), "v": pa.concat_arrays([_packed(names, bounds), pa.array([sums.tobytes()], pa.binary())]), "n": _packed(m.astype(np.uint32), bounds, 1),
+                "ids": pa.concat_arrays([_empty_lists(r), last]), "sent": np.append(np.diff(bounds), len(g)),
+            }
 
         return work
 
-    return over_texts(docs, make, "doc_id long, g long, m long, own array<double>")
+    return over_texts(docs, make, _DEALT)
+
+
+def _dealt(model: DataFrame, shards: int) -> DataFrame:
+    """A model's rows packed by shard, in the columns of ``occurrences``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def packs() -> pa.RecordBatch:
+            t = pa.Table.from_batches(held).combine_chunks()
+            held.clear()
+            g = t["g"].to_numpy().view(U)
+            order = np.argsort(g)
+            g, v = g[order], t["v"].to_numpy()[order]
+            n = np.where(t["lone"].to_numpy(), -t["n"].to_numpy(), t["n"].to_numpy())[order]
+            bounds = np.searchsorted(_shard(g, shards), np.arange(shards + 1))
+            full = np.flatnonzero(np.diff(bounds))
+            bounds = np.append(bounds[full], len(g))
+            r = len(full)
+            cols = [pa.array(full, pa.int32()), pa.array(np.zeros(r), pa.int32()), pa.array(np.zeros(r), pa.int64()), *(_packed(x, bounds) for x in (g, v, n)), _empty_lists(r), pa.array(np.diff(bounds), pa.int64())]
+            return pa.RecordBatch.from_arrays(cols, [x.split()[0] for x in _DEALT.split(", ")])
+
+        rows = 0
+        for batch in batches:
+            held.append(batch)
+            rows += batch.num_rows
+            if rows >= PACK_ROWS:
+                yield packs()
+                rows = 0
+        if rows:
+            yield packs()
+        release()
+
+    return model.mapInArrow(run, _DEALT)
+
+
+def _joined(dealt: DataFrame, cuts: tuple[float, float, float]) -> DataFrame:
+    """The count join of each shard: what a chunk's documents get from the model's rows there."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, held, known = -1, [], None
+        names = [x.split()[0] for x in _SUMS.split(", ")]
+        for batch in batches:
+            p, side = batch.column("p").to_numpy(), batch.column("side").to_numpy()
+            edges = np.flatnonzero(np.append(True, (p[1:] != p[:-1]) | (side[1:] != side[:-1])))
+            for a, b in zip(edges, np.append(edges[1:], len(p)), strict=True):
+                rows = batch.slice(a, b - a)
+                if p[a] != at:
+                    at, held, known = p[a], [], None
+                if side[a] == 0:
+                    held.append([_unpacked(rows.column(c), kind)[0] for c, kind in (("g", U), ("v", np.float64), ("n", np.int64))])
+                    continue
+                if side[a] == 2:
+                    r = len(rows)
+                    none = pa.array([b""] * r, pa.binary())
+                    yield pa.RecordBatch.from_arrays([rows.column("k"), pa.array(np.zeros(r), pa.int32()), rows.column("v"), none, none, rows.column("ids"), rows.column("sent")], names)
+                    continue
+                if known is None:
+                    g, v, n = (np.concatenate(x) for x in zip(*held, strict=True)) if held else (np.zeros(0, U), np.zeros(0), np.zeros(0, np.int64))
+                    held, known = [], Rows(g, np.abs(n), v, n < 0, cuts)
+                g, sizes = _unpacked(rows.column("g"), U)
+                m = _unpacked(rows.column("n"), np.uint32)[0]
+                w = np.concatenate([np.frombuffer(x.as_buffer(), np.uint16 if len(x.as_buffer()) == 2 * size else np.uint32).astype(np.int64) for x, size in zip(rows.column("v"), sizes, strict=True)])
+                hit, plain, without = known.find(g, m)
+                # sums by row and document
+                key = np.repeat(np.arange(len(sizes), dtype=np.int64) << 32, sizes)[hit] | w[hit]
+                order = np.argsort(key)
+                key = key[order]
+                new = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
+                a, b = (np.add.reduceat(x[order], new) if len(new) else np.zeros(0) for x in (plain, without))
+                bounds = np.searchsorted(key[new] >> 32, np.arange(len(sizes) + 1))
+                w = (key[new] & 0xFFFFFFFF).astype(np.uint32)
+                yield pa.RecordBatch.from_arrays(
+                    [rows.column("k"), pa.array(np.ones(len(sizes)), pa.int32()), _packed(w, bounds), _packed(a, bounds), _packed(b, bounds), _empty_lists(len(sizes)), rows.column("sent")], names
+                )
+        release()
+
+    return dealt.mapInArrow(run, _SUMS)
+
+
+def _by_document(sums: DataFrame) -> DataFrame:
+    """(doc_id, a, b, t) of every document of every chunk; the n-grams that came must be those that were sent out."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, open_ = None, False
+        ids, own, came, sent = None, None, 0, 0
+
+        def closed() -> pa.RecordBatch:
+            if came != sent or own is None:
+                raise ValueError(f"of {sent} n-grams of a chunk {came} came to its sums")
+            return pa.RecordBatch.from_arrays([ids, *(pa.array(x) for x in own)], ["doc_id", "a", "b", "t"])
+
+        for batch in batches:
+            k, side = batch.column("k").to_numpy(), batch.column("side").to_numpy()
+            edges = np.flatnonzero(np.append(True, (k[1:] != k[:-1]) | (side[1:] != side[:-1])))
+            for a, b in zip(edges, np.append(edges[1:], len(k)), strict=True):
+                rows = batch.slice(a, b - a)
+                if k[a] != at:
+                    if open_:
+                        yield closed()
+                    at, open_, ids, own, came, sent = k[a], True, None, None, 0, 0
+                if side[a] == 0:
+                    if len(rows) != 1 or own is not None:
+                        raise ValueError("two chunks of one name")
+                    ids, sent = rows.column("ids").flatten(), rows.column("sent")[0].as_py()
+                    own = _unpacked(rows.column("w"), np.float64)[0].reshape(3, -1).copy()
+                    continue
+                w = _unpacked(rows.column("w"), np.uint32)[0]
+                for i, c in enumerate("ab"):
+                    own[i] += np.bincount(w, _unpacked(rows.column(c), np.float64)[0], own.shape[1])
+                came += int(rows.column("sent").to_numpy().sum())
+        if open_:
+            yield closed()
+        release()
+
+    return sums.mapInArrow(run, "doc_id long, a double, b double, t double")
+
+
+def commonest(model: DataFrame, most: int) -> tuple[DataFrame, int]:
+    """About the ``most`` commonest rows of a model, those of the last class of counts by their keys, and the number of all rows."""
+    level = F.floor(F.log2("n") * 32)
+    classes = sorted(((r["l"], r["r"]) for r in model.groupBy(level.alias("l")).agg(F.count(F.lit(1)).alias("r")).collect()), reverse=True)
+    left, total = most, sum(r for _, r in classes)
+    for at, r in classes:
+        if r > left:
+            below = min((1 << 63) - 1, -(1 << 63) + (left << 64) // r)
+            return model.where((level > at) | ((level == at) & (F.col("g") < below))), total
+        left -= r
+    return model, total
 
 
 def log_probabilities(docs: DataFrame, words: Words, slices: int = SLICES, frequent: int = FREQUENT) -> DataFrame:
@@ -291,16 +523,13 @@ def log_probabilities(docs: DataFrame, words: Words, slices: int = SLICES, frequ
     base, parts = math.log(words.unknown), []
     for part in range(slices):
         model = words.model(part)
-        top = model.orderBy(F.desc("n"), "g").limit(max(1, frequent // slices)).select("g", "n", "v", "lone").toArrow()
-        g = top["g"].to_numpy().view(U)
-        order = np.argsort(g)
-        held = (g[order], *(top[c].to_numpy()[order] for c in ("n", "v", "lone")))
-        rows = occurrences(docs, held, words.cuts, part, slices).join(model, "g", "left")
-        n, m, v, lone = F.col("n"), F.col("m"), F.col("v"), F.col("lone")
-        plain = F.coalesce(m * _worth(n, v, lone, words.cuts), F.lit(0.0)) + F.coalesce(F.get("own", F.lit(0)), F.lit(0.0))
-        without = F.coalesce(m * _worth(n - m, v, lone, words.cuts), F.lit(0.0)) + F.coalesce(F.get("own", F.lit(1)), F.lit(0.0))
-        scored = F.coalesce(F.get("own", F.lit(2)), F.lit(0.0))
-        parts.append(staged(rows.groupBy("doc_id").agg(F.sum(plain).alias("a"), F.sum(without).alias("b"), F.sum(scored).alias("t")), "log-sums"))
+        top, rows = commonest(model, frequent // slices)
+        top = top.select("g", "n", "v", "lone").toArrow()
+        held = (top["g"].to_numpy().view(U), *(top[c].to_numpy() for c in ("n", "v", "lone")))
+        shards = max(2 * docs.sparkSession.sparkContext.defaultParallelism, -(-rows // SHARD_ROWS))
+        dealt = _dealt(model, shards).unionByName(occurrences(docs, held, words.cuts, part, slices, shards))
+        sums = _joined(dealt.repartitionById(shards, "p").sortWithinPartitions("p", "side"), words.cuts)
+        parts.append(staged(_by_document(sums.repartition("k").sortWithinPartitions("k", "side")), "log-sums"))
         dispose(model)
     dispose(words.kinds)
     total = reduce(DataFrame.unionByName, parts).groupBy("doc_id").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.sum("t").alias("t"))

@@ -95,3 +95,65 @@ def test_hashes_whatever_the_stretch(monkeypatch):
     monkeypatch.setattr(q, "_STRETCH", 1 << 21)
     monkeypatch.setattr(q, "_POWERS", {})
     assert (h == q.token_hash(low, starts, ends)).all()
+
+
+def _texts(r, n):
+    words = ["".join(r.choice("abcdefg") for _ in range(r.randint(1, 20))) for _ in range(200)]
+    return [(i, " ".join(r.choice(words) for _ in range(r.randint(0, 60)))) for i in range(n)]
+
+
+def test_ngrams_are_packed_by_chunk_and_shard(spark):
+    """A join's input has rows by chunk and shard, not by n-gram, and holds every n-gram of every document."""
+    rows = _texts(random.Random(5), 300)
+    docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+    none = (np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0), np.zeros(0, bool))
+    got, dealt = Counter(), 0
+    for part in range(2):
+        packed = q.occurrences(docs, none, (0.5, 1.0, 1.5), part, 2, 3).collect()
+        dealt += len(packed)
+        ids = {x.k: x.ids for x in packed if x.side == 2}
+        for x in packed:
+            if x.side == 1:
+                g, w, m = (np.frombuffer(b, kind).tolist() for b, kind in ((x.g, np.uint64), (x.v, np.uint16), (x.n, np.uint32)))
+                assert {int(s) for s in q._shard(np.array(g, np.uint64), 3)} == {x.p} and x.sent == len(g)
+                got.update({(ids[x.k][i], key): n for key, i, n in zip(g, w, m, strict=True)})
+    want = Counter()
+    for d, t in rows:
+        h = q.marked_tokens(np.frombuffer(t.encode(), np.uint8), np.array([0, len(t.encode())]))[0]
+        assert len(h) == len(tokens(t))
+        want.update((d, int(k)) for k in [*q.pair_key(h[:-1], h[1:]), *q.pair_key(h, np.zeros(len(h), np.uint64))])
+    assert got == want and dealt <= 2 * 4 * 2  # at most two chunks of one task, by two slices, three shards and a row of sums
+
+
+def test_lost_ngrams_are_an_error(spark):
+    docs = spark.createDataFrame(_texts(random.Random(6), 40), "doc_id long, text string")
+    none = (np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0), np.zeros(0, bool))
+    cuts = (0.5, 1.0, 1.5)
+    dealt = q.occurrences(docs, none, cuts, 0, 1, 3).persist()
+    summed = lambda rows: q._by_document(q._joined(rows.repartitionById(3, "p").sortWithinPartitions("p", "side"), cuts).repartition("k").sortWithinPartitions("k", "side")).collect()
+    assert all(x.a == x.b == 0.0 for x in summed(dealt))
+    with pytest.raises(Exception, match="n-grams of a chunk"):
+        summed(dealt.where("side = 2 or p <> 1"))
+
+
+def test_commonest_rows(spark):
+    r = random.Random(7)
+    rows = [(r.getrandbits(64) - (1 << 63), n) for n in [1] * 4000 + [2] * 600 + [7] * 50 + [900, 1000]]
+    model = spark.createDataFrame(rows, "g long, n long")
+    for most in (0, 2, 30, 700, 3000, 9000):
+        top, total = q.commonest(model, most)
+        held = Counter(x.n for x in top.collect())
+        assert total == len(rows) and abs(sum(held.values()) - min(most, total)) <= 0.1 * most
+        assert all(held[a] == 0 or held[b] == sum(x[1] == b for x in rows) for a, b in ((1, 2), (2, 7), (7, 900), (7, 1000)))
+
+
+def test_hashes_of_tokens_of_any_length():
+    sizes = [1, 2, 7, 8, 9, 15, 16, 17, 40, 63, 64, 65, 200, 5000]
+    words = ["a" * n for n in sizes] + ["a" * (n - 1) + "b" for n in sizes] + ["b" + "a" * (n - 1) for n in sizes[1:]]
+    text = " ".join([*words, *(w.upper() for w in reversed(words))]).encode()
+    h, owner = q.marked_tokens(np.frombuffer(text, np.uint8), np.array([0, 0, len(text), len(text)]))
+    n = len(words)
+    assert h[0] == q.BEGIN and h[-1] == q.END and set(owner.tolist()) == {1} and len(h) == 2 * n + 2
+    assert len(set(h.tolist())) == n + 2 and (h[1 : n + 1] == h[-2:n:-1]).all()
+    alone = [q.marked_tokens(np.frombuffer(w.encode(), np.uint8), np.array([0, len(w)]))[0][1] for w in words]
+    assert (h[1 : n + 1] == np.array(alone)).all()
