@@ -24,13 +24,17 @@ BLOCK = 1 << 20
 def roots(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(vertex, least vertex of its component) of a graph held in memory."""
     vids, at = np.unique(np.concatenate([u, v]), return_inverse=True)
-    a, b = at[: len(u)], at[len(u) :]
-    root = np.arange(len(vids))
+    return vids, vids[least_places(len(vids), at[: len(u)], at[len(u) :])]
+
+
+def least_places(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Least place of each place's component, for edges between places below ``n``."""
+    root = np.arange(n)
     while True:
         x, y = root[a], root[b]
         live = x != y
         if not live.any():
-            return vids, vids[root]
+            return root
         a, b, x, y = a[live], b[live], x[live], y[live]
         np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
         while True:
