@@ -27,6 +27,12 @@ def roots(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return vids, vids[least_places(len(vids), at[: len(u)], at[len(u) :])]
 
 
+def distinct(x: np.ndarray) -> np.ndarray:
+    """Sorted different numbers; by a sort, which is several times faster here than ``np.unique``."""
+    x = np.sort(x)
+    return x[np.append(True, x[1:] != x[:-1])] if len(x) else x
+
+
 def least_places(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Least place of each place's component, for edges between places below ``n``."""
     root = np.arange(n)

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from meshground.operators.components import least_places
+from meshground.operators.components import distinct, least_places
 from meshground.plans.shipping import ship
 
 #: Vertices of a block, rows that a task holds before it deals them out, and ends looked at for the bounds of blocks.
@@ -130,7 +130,7 @@ def block_regions(table: pa.Table, bounds: np.ndarray) -> pa.Table:
     """
     part = table["part"][0].as_py()
     held = _gathered(table.select(["kind", "data"]))
-    vids = np.unique(_columns(held, VERTEX, 1)[0])
+    vids = distinct(_columns(held, VERTEX, 1)[0])
     n = len(vids)
     (u, v), (cand,), (ground,) = _columns(held, EDGE, 2), _columns(held, CANDIDATE, 1), _columns(held, GROUND, 1)
     held.clear()
@@ -144,7 +144,7 @@ def block_regions(table: pa.Table, bounds: np.ndarray) -> pa.Table:
     plain = ~pot[ia] & ~pot[ib]
     node = least_places(n, ia[plain], ib[plain])
     ea, eb = node[ia[~plain]], node[ib[~plain]]
-    key = np.unique((np.minimum(ea, eb) << 32 | np.maximum(ea, eb))[ea != eb])
+    key = distinct((np.minimum(ea, eb) << 32 | np.maximum(ea, eb))[ea != eb])
     ea, eb = key >> 32, key & 0xFFFFFFFF
     # edges into other blocks, seen from here
     fu, fv = us & ~vs & ina, vs & ~us & inb
@@ -156,7 +156,7 @@ def block_regions(table: pa.Table, bounds: np.ndarray) -> pa.Table:
     linked[mine[pot[mine]]] = True
     # ground ids of each node
     at, there = _among(vids, ground)
-    g = np.unique(at[there])
+    g = distinct(at[there])
     low, top = np.full(n, n), np.full(n, -1)
     np.minimum.at(low, node[g], g)
     np.maximum.at(top, node[g], g)
